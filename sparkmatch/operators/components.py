@@ -50,7 +50,7 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
         edges.select(F.least("u", "v").cast("long").alias("u"), F.greatest("u", "v").cast("long").alias("v"))
         .filter("u < v").distinct()
     )
-    loops = edges.select(F.explode(F.array("u", "v")).cast("long").alias("vid")).filter("vid is not null").distinct()
+    loops = edges.select(F.explode(F.array(F.col("u").cast("long"), F.col("v").cast("long"))).alias("vid")).filter("vid is not null").distinct()
     stamp = _stamp(now)
     for _ in range(max_rounds):
         if stamp[0] == 0:
