@@ -6,7 +6,7 @@ from sparkmatch import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sparkmatch.llm import bpe, golay_simhash, line_dedup, packing, transport_stream, url_rules
+from sparkmatch.llm import bpe, bwt_repeats, golay_simhash, language_id, line_dedup, packing, transport_stream, url_rules
 from sparkmatch.sources.tables import load_table
 
 VOCABULARY = "byte_bpe_50k.json"
@@ -25,6 +25,11 @@ def op4_transport_streams(spark: SparkSession, sf_dir: str) -> DataFrame:
     return transport_stream.store_texts(load_table(spark, sf_dir, "documents"), keep_media=False)
 
 
+def op5_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    done = bwt_repeats.remove_repeats(load_table(spark, sf_dir, "documents").select("doc_id", "text"), keep_text=False)
+    return done.select("row.doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256")
+
+
 def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     done = line_dedup.line_dedup(load_table(spark, sf_dir, "documents").select("doc_id", "text"))
     return done.select("row.doc_id", F.col("n_lines").cast("int"), F.col("n_removed").cast("int"), F.md5(F.col("text").cast("binary")).alias("kept_md5"))
@@ -39,7 +44,14 @@ def op8_power_of_two_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(load_table(spark, sf_dir, "documents"), _tokenizer_assets.path(VOCABULARY), keep_ids=False)
 
 
+def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = load_table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
+    found = language_id.identify(docs.select("doc_id", "text"), language_id.fit(docs))
+    return found.select("row.doc_id", language_id.held_out(F.col("row.doc_id")).alias("held_out"), "lang_pred", "score")
+
+
 QUERIES = {f.__name__: f for f in (
-    op1_simhash_near_dedup, op3_bpe_round_trip, op4_transport_streams, op6_line_dedup, op7_url_filters, op8_power_of_two_packing,
+    op1_simhash_near_dedup, op3_bpe_round_trip, op4_transport_streams, op5_suffix_array_dedup, op6_line_dedup, op7_url_filters,
+    op8_power_of_two_packing, op9_language_id,
 )}
 ORACLES = {"op6_line_dedup": line_dedup.ORACLE_SQL, "op7_url_filters": url_rules.ORACLE_SQL}
