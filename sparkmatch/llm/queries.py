@@ -6,7 +6,7 @@ from sparkmatch import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sparkmatch.llm import bpe, bwt_repeats, golay_simhash, language_id, line_dedup, packing, transport_stream, url_rules
+from sparkmatch.llm import bpe, bwt_repeats, golay_simhash, language_id, line_dedup, packing, transport_stream, url_rules, vector_graph
 from sparkmatch.sources.tables import load_table
 
 VOCABULARY = "byte_bpe_50k.json"
@@ -50,8 +50,12 @@ def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("row.doc_id", language_id.held_out(F.col("row.doc_id")).alias("held_out"), "lang_pred", "score")
 
 
+def op10_vector_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return vector_graph.near_vectors(load_table(spark, sf_dir, "embeddings"))
+
+
 QUERIES = {f.__name__: f for f in (
     op1_simhash_near_dedup, op3_bpe_round_trip, op4_transport_streams, op5_suffix_array_dedup, op6_line_dedup, op7_url_filters,
-    op8_power_of_two_packing, op9_language_id,
+    op8_power_of_two_packing, op9_language_id, op10_vector_near_dedup,
 )}
 ORACLES = {"op6_line_dedup": line_dedup.ORACLE_SQL, "op7_url_filters": url_rules.ORACLE_SQL}
