@@ -6,7 +6,7 @@ from sparkmatch import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sparkmatch.llm import bpe, bwt_repeats, golay_simhash, language_id, line_dedup, packing, transport_stream, url_rules, vector_graph
+from sparkmatch.llm import bpe, bwt_repeats, golay_simhash, language_id, license_scan, line_dedup, packing, transport_stream, url_rules, vector_graph
 from sparkmatch.sources.tables import load_table
 
 VOCABULARY = "byte_bpe_50k.json"
@@ -17,6 +17,15 @@ def op1_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
+def op2_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = load_table(spark, sf_dir, "documents").select("doc_id", "text")
+    found = license_scan.scan(docs, license_scan.fit(docs))
+    sure, unsure = F.filter("hits", lambda h: h["confirmed"]), F.filter("hits", lambda h: ~h["confirmed"])
+    return found.select(
+        "doc_id", "n_paragraphs", F.size(sure).cast("long").alias("n_confirmed"), F.size(unsure).cast("long").alias("n_unconfirmed"),
+        F.array_join(F.array_sort(F.array_distinct(F.transform(sure, lambda h: h["family"]))), ",").alias("families"))
+
+
 def op3_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode(load_table(spark, sf_dir, "documents"), _tokenizer_assets.path(VOCABULARY), keep_ids=False)
 
@@ -55,7 +64,7 @@ def op10_vector_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (
-    op1_simhash_near_dedup, op3_bpe_round_trip, op4_transport_streams, op5_suffix_array_dedup, op6_line_dedup, op7_url_filters,
+    op1_simhash_near_dedup, op2_license_scan, op3_bpe_round_trip, op4_transport_streams, op5_suffix_array_dedup, op6_line_dedup, op7_url_filters,
     op8_power_of_two_packing, op9_language_id, op10_vector_near_dedup,
 )}
 ORACLES = {"op6_line_dedup": line_dedup.ORACLE_SQL, "op7_url_filters": url_rules.ORACLE_SQL}
