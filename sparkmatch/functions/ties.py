@@ -46,7 +46,7 @@ def priority(kind: str) -> Column:
         return F.shiftleft(w, 31) + dst
     if kind == "long_hash":
         return F.shiftleft(w, 32) + t
-    wide = w.cast("decimal(19,0)") * F.lit(1 << 63).cast("decimal(19,0)")
+    wide = w.cast("decimal(19,0)") * F.lit(str(1 << 63)).cast("decimal(19,0)")
     if kind == "decimal_id":
         return wide + t.cast("decimal(19,0)")
     if kind == "decimal":

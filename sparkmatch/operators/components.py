@@ -3,7 +3,8 @@
 Each round rewires edges towards the smallest id seen so far: first every larger neighbour of a
 vertex is hooked to the smallest id around it, then every smaller one. Both halves are one
 ``min`` aggregate (with map-side combine) and one equi-join, so a hub of any degree is
-pre-aggregated before the shuffle and its join side can be split by adaptive skew handling.
+pre-aggregated before the shuffle. The aggregate is a table of its own when it is joined, so both
+sides of the join have an exchange of their own and adaptive skew handling can split a hub's edges.
 """
 
 from __future__ import annotations
@@ -16,7 +17,7 @@ from sparkmatch.storage import durable, release
 
 def _rewire_larger(edges: DataFrame) -> DataFrame:
     both = edges.select("u", "v").union(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-    low = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")).withColumnRenamed("u", "k")
+    low = durable(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")).withColumnRenamed("u", "k"))
     return (
         both.filter("v > u").join(low, F.col("u") == F.col("k"))
         .select(F.least("v", "m").alias("u"), F.greatest("v", "m").alias("v"))
@@ -26,7 +27,7 @@ def _rewire_larger(edges: DataFrame) -> DataFrame:
 
 def _rewire_smaller(edges: DataFrame) -> DataFrame:
     # u < v: v's smaller neighbours are the u of its rows
-    low = edges.groupBy("v").agg(F.min("u").alias("m")).withColumnRenamed("v", "k")
+    low = durable(edges.groupBy("v").agg(F.min("u").alias("m")).withColumnRenamed("v", "k"))
     joined = edges.join(low, F.col("v") == F.col("k")).select("u", "m").filter("m < u")
     return (
         joined.select(F.col("m").alias("u"), F.col("u").alias("v"))
@@ -55,7 +56,9 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     for _ in range(max_rounds):
         if stamp[0] == 0:
             break
-        new = durable(_rewire_smaller(_rewire_larger(now)))
+        half = durable(_rewire_larger(now))
+        new = durable(_rewire_smaller(half))
+        release(half)
         new_stamp = _stamp(new)
         release(now)
         now = new

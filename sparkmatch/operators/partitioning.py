@@ -20,9 +20,9 @@ def _ranged(df: DataFrame, order: list) -> DataFrame:
 
 
 def _bases(counts: DataFrame) -> DataFrame:
-    """(_range, base) from (_range, n): one row per range, so one small window."""
+    """(_range, _base) from (_range, n): one row per range, so one small window."""
     w = W.orderBy("_range").rowsBetween(W.unboundedPreceding, -1)
-    return counts.select("_range", F.coalesce(F.sum("n").over(w), F.lit(0)).alias("base"))
+    return counts.select("_range", F.coalesce(F.sum("n").over(w), F.lit(0)).alias("_base"))
 
 
 def dense_index(df: DataFrame, *order: str, name: str = "idx") -> DataFrame:
@@ -30,7 +30,7 @@ def dense_index(df: DataFrame, *order: str, name: str = "idx") -> DataFrame:
     ranged = _ranged(df, [F.col(c) for c in order])
     base = _bases(ranged.groupBy("_range").agg(F.count(F.lit(1)).alias("n")))
     local = F.row_number().over(W.partitionBy("_range").orderBy(*order)) - 1
-    return ranged.withColumn(name, local.cast("long")).join(F.broadcast(base), "_range").withColumn(name, F.col(name) + F.col("base")).drop("_range", "base")
+    return ranged.withColumn(name, local.cast("long")).join(F.broadcast(base), "_range").withColumn(name, F.col(name) + F.col("_base")).drop("_range", "_base")
 
 
 def running_total(df: DataFrame, key: str, value: str, name: str) -> DataFrame:
@@ -38,7 +38,7 @@ def running_total(df: DataFrame, key: str, value: str, name: str) -> DataFrame:
     ranged = _ranged(df, [F.col(key)])
     base = _bases(ranged.groupBy("_range").agg(F.sum(value).alias("n")))
     before = F.coalesce(F.sum(value).over(W.partitionBy("_range").orderBy(key).rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
-    return ranged.withColumn(name, before).join(F.broadcast(base), "_range").withColumn(name, (F.col(name) + F.col("base")).cast("long")).drop("_range", "base")
+    return ranged.withColumn(name, before).join(F.broadcast(base), "_range").withColumn(name, (F.col(name) + F.col("_base")).cast("long")).drop("_range", "_base")
 
 
 def owner_block(vids: DataFrame, p: int) -> DataFrame:
