@@ -22,6 +22,8 @@ from itertools import chain
 import numpy as np
 import regex
 
+from sparkmatch.llm.workers import small_batches, trimmed
+
 LOCKSTEP = 64
 CACHE_WORDS = 250_000
 CHUNK_CHARS = 1_500_000
@@ -241,4 +243,5 @@ def encode(docs, path: str, id_col: str = "doc_id", text_col: str = "text", keep
                 values = [batch.column(0).slice(a, b - a)] + ([pa.array(encoded, columns[1][1])] if keep_ids else []) + [pa.array(n, pa.int64()), pa.array(sha), pa.array(back)]
                 yield pa.RecordBatch.from_arrays(values, [c for c, _ in columns])
 
-    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, schema)
+    small_batches(docs.sparkSession)
+    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(trimmed(run), schema)

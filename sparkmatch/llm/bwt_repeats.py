@@ -32,10 +32,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from sparkmatch.llm.workers import give_back, small_batches, trimmed
 from sparkmatch.storage import durable
 
 DEPTH, GRAM, WIDE = 400, 256, 100
-BIN_WINDOWS, SHARD_STRINGS, HOT_CONTEXTS = 120_000, 30_000, 4096
+BIN_WINDOWS, SHARD_STRINGS, HOT_CONTEXTS = 60_000, 20_000, 4096
 BLOCK = 1 << 19  # bytes of a document that are hashed at a time
 _M = (1 << 64) - 1
 
@@ -130,6 +131,7 @@ def transform(strings: np.ndarray, ids: np.ndarray) -> Transform:
     padded[:, :depth] = strings
     suffix = [padded[:, j : j + depth] for j in range(depth, -1, -1)]  # from the empty suffix to the whole string
     keys = np.concatenate(suffix)
+    del suffix
     order = np.lexsort(keys.T[::-1])  # ties by suffix length and string order: only suffixes that end together tie
     before = np.concatenate([strings[:, j - 1] if j else np.zeros(n, np.int32) for j in range(depth, -1, -1)])
     owner = np.full(n * (depth + 1), -1, np.int64)
@@ -232,7 +234,8 @@ def _runs(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
     base = docs.select(F.col(id_col).alias("id"), F.xxhash64(text_col).alias("th"), F.col(text_col).alias("text"))
     schema = T.StructType([T.StructField("id", docs.schema[id_col].dataType), T.StructField("th", T.LongType()), *(T.StructField(n, T.LongType()) for n in names[:3]), *(T.StructField(n, T.IntegerType()) for n in names[3:])])
-    return base.mapInArrow(run, schema)
+    small_batches(docs.sparkSession)
+    return base.mapInArrow(trimmed(run), schema)
 
 
 def _contexts(docs: DataFrame, wanted: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -256,7 +259,7 @@ def _contexts(docs: DataFrame, wanted: DataFrame, id_col: str, text_col: str) ->
                     kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.bool_(), pa.binary()]
                     yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out), kinds)], [*fields, "data"])
 
-    found = joined.mapInArrow(run, "anchor bigint, c1 bigint, c2 bigint, n bigint, windows int, hot boolean, data binary")
+    found = joined.mapInArrow(trimmed(run), "anchor bigint, c1 bigint, c2 bigint, n bigint, windows int, hot boolean, data binary")
     return found.dropDuplicates(["anchor", "c1", "c2"])  # equal documents each gave theirs
 
 
@@ -286,6 +289,8 @@ def _decide(contexts: DataFrame, bins: int) -> DataFrame:
                 b.append(y + int(skip[i]))
             at += int(windows[i])
         take = pa.array(row, pa.int64())
+        del names, ranks, flags
+        give_back()
         return pa.table({c: table.column(c).take(take) for c in ("anchor", "c1", "c2")} | {"a": pa.array(a, pa.int32()), "b": pa.array(b, pa.int32())})
 
     return dealt.groupBy("bin").applyInArrow(run, "anchor bigint, c1 bigint, c2 bigint, a int, b int")
@@ -346,4 +351,4 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
                 yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, k) for c, k in zip(cols, kinds))], [f.name for f in schema])
 
     schema = T.StructType([T.StructField("row", joined.schema["row"].dataType)] + [T.StructField("text", T.StringType())] * keep_text + [T.StructField(n, T.LongType()) for n in ("n_bytes", "n_removed", "n_spans")] + [T.StructField("kept_sha256", T.StringType())])
-    return joined.mapInArrow(run, schema)
+    return joined.mapInArrow(trimmed(run), schema)

@@ -28,6 +28,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from sparkmatch.llm.workers import small_batches, trimmed
 from sparkmatch.operators.components import components
 from sparkmatch.storage import durable
 
@@ -67,7 +68,8 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
                 fp = np.array([fingerprint(t, shingle) for t in batch.column(1).to_pylist()], np.uint64).view(np.int64)
                 yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fp)], ["doc_id", "fp"])
 
-    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, f"doc_id {id_type}, fp bigint")
+    small_batches(docs.sparkSession)
+    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(trimmed(run), f"doc_id {id_type}, fp bigint")
 
 
 def _syndrome(word: np.ndarray) -> np.ndarray:
@@ -176,8 +178,8 @@ def link_forest(distinct: DataFrame, run: int = RUN) -> DataFrame:
         if len(key):
             yield give(key, fp)
 
-    keyed = distinct.select("fp").mapInArrow(emit, "key int, fp bigint")
-    return keyed.repartition("key").sortWithinPartitions("key").mapInArrow(meet, "u bigint, v bigint")
+    keyed = distinct.select("fp").mapInArrow(trimmed(emit), "key int, fp bigint")
+    return keyed.repartition("key").sortWithinPartitions("key").mapInArrow(trimmed(meet), "u bigint, v bigint")
 
 
 def dense_links(distinct: DataFrame) -> DataFrame:

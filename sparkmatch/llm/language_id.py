@@ -20,6 +20,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from sparkmatch.llm.workers import small_batches, trimmed
+
 STEPS, HIDDEN = 64, 8
 TRAIN_DOCS, SEGMENTS_PER_DOC, EPOCH_STEPS, BATCH, RATE = 2000, 12, 260, 256, 0.02
 BLOCK = 2048  # segments side by side
@@ -216,6 +218,7 @@ def identify(docs: DataFrame, model: tuple[Params, list[str]], text_col: str = "
                 yield pa.RecordBatch.from_arrays([big.column(0).slice(at, end - at), pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got], pa.float64())], ["row", "lang_pred", "score"])
                 at = end
 
+    small_batches(docs.sparkSession)
     rows = docs.select(F.struct("*").alias("row"), F.col(text_col).alias("text"))
     kinds = [rows.schema["row"].dataType, T.StringType(), T.DoubleType()]
-    return rows.mapInArrow(run, T.StructType([T.StructField(n, k) for n, k in zip(("row", "lang_pred", "score"), kinds, strict=True)]))
+    return rows.mapInArrow(trimmed(run), T.StructType([T.StructField(n, k) for n, k in zip(("row", "lang_pred", "score"), kinds, strict=True)]))

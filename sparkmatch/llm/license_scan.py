@@ -24,6 +24,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from sparkmatch.llm.workers import small_batches, trimmed
+
 BACKGROUND, COPIES, ROUNDS, FALSE_RATE, AGREE = 1500, 30, 220, 0.001, 0.6
 UNKNOWN = "unknown"
 _WORDS = re.compile(r"[a-z0-9]+(?:\.[0-9]+)*").findall
@@ -230,4 +232,5 @@ def scan(docs: DataFrame, model: Scanner, id_col: str = "doc_id", text_col: str
                 yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(count, pa.int64()), pa.array(hits, kind)], ["doc_id", "n_paragraphs", "hits"])
 
     schema = T.StructType([T.StructField("doc_id", docs.schema[id_col].dataType), T.StructField("n_paragraphs", T.LongType()), T.StructField("hits", T.ArrayType(HIT))])
-    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, schema)
+    small_batches(docs.sparkSession)
+    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(trimmed(run), schema)

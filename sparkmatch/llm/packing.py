@@ -19,6 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from sparkmatch.llm.bpe import WORD_PATTERN, byte_alphabet, chunks
+from sparkmatch.llm.workers import small_batches, trimmed
 
 LENGTH, END_ID = 2048, 1
 
@@ -97,7 +98,8 @@ def pack(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "te
                     names, cols = [*names, "ids"], [*cols, pa.array(kept, pa.list_(pa.int32()))]
                 yield pa.RecordBatch.from_arrays(cols, names)
 
-    pieces = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, schema)
+    small_batches(docs.sparkSession)
+    pieces = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(trimmed(run), schema)
     return pieces.withColumn("sequence_id", F.monotonically_increasing_id()).withColumn("offset", F.lit(0).cast("long"))
 
 

@@ -20,6 +20,8 @@ from dataclasses import dataclass, field
 
 import numpy as np
 
+from sparkmatch.llm.workers import small_batches, trimmed
+
 # Fixed values of the format
 PACKET, SYNC, FILL = 188, 0x47, 0xFF
 PAT_PID, PMT_PID, DATA_PID, PROGRAM = 0x0000, 0x1000, 0x0100, 1
@@ -275,7 +277,8 @@ def store_texts(docs, id_col: str = "doc_id", text_col: str = "text", keep_media
                         len(media), hashlib.sha256(media).hexdigest(), features(parsed)])
                 yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, t) for c, t in zip(zip(*out), types))] if out else [batch.column(0), *(pa.array([], t) for t in types)], names)
 
-    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, schema)
+    small_batches(docs.sparkSession)
+    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(trimmed(run), schema)
 
 
 def scan_media(frame, media_col: str, id_col: str):
