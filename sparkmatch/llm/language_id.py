@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from sparkmatch.llm.workers import small_batches, trimmed
+from sparkmatch.llm.workers import hash_sample, small_batches, trimmed
 
 STEPS, HIDDEN = 64, 8
 TRAIN_DOCS, SEGMENTS_PER_DOC, EPOCH_STEPS, BATCH, RATE = 2000, 12, 260, 256, 0.02
@@ -191,11 +191,11 @@ def held_out(doc_id) -> F.Column:
 
 
 def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", limit: int = TRAIN_DOCS) -> tuple[Params, list[str]]:
-    """Train on at most ``limit`` labelled documents that are not held out, the first by a hash of the id."""
+    """Train on at most ``limit`` labelled documents that are not held out, the first by a hash of the id (those above 20,000 characters are left out of training)."""
     usable = docs.filter(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull() & ~F.coalesce(held_out(F.col(id_col)), F.lit(False)))
-    seed = F.xxhash64(F.lit(17), F.col(id_col))
-    picked = usable.select(F.col(text_col).alias("t"), F.col(lang_col).alias("l"), seed.alias("s"), F.col(id_col).alias("i"))
-    rows = picked.filter(F.length("t") <= 20_000).orderBy("s", "i", "t", "l").limit(limit).collect()
+    named = usable.select(F.col(id_col).alias("i"), F.col(text_col).alias("t"), F.col(lang_col).alias("l"))
+    picked = hash_sample(named, F.xxhash64(F.lit(17), F.col("i")), ["t", "l"], limit)
+    rows = sorted(picked.filter(F.length("t") <= 20_000).collect())
     return train([r["t"] for r in rows], [r["l"] for r in rows])
 
 

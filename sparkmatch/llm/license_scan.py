@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from sparkmatch.llm.workers import small_batches, trimmed
+from sparkmatch.llm.workers import hash_sample, small_batches, trimmed
 
 BACKGROUND, COPIES, ROUNDS, FALSE_RATE, AGREE = 1500, 30, 220, 0.001, 0.6
 UNKNOWN = "unknown"
@@ -203,8 +203,7 @@ class Scanner:
 def fit(docs: DataFrame, text_col: str = "text", limit: int = BACKGROUND) -> Scanner:
     """Train with at most ``limit`` paragraphs of the corpus as background, the first by their hash."""
     lines = docs.select(F.explode(F.split(text_col, "\n")).alias("p")).filter((F.length("p") > 0) & (F.length("p") <= 2000) & ~F.col("p").rlike(f"(?i){LICENCE_WORDS.pattern}"))
-    rows = lines.withColumn("h", F.xxhash64("p")).orderBy("h", "p").limit(limit).collect()
-    return Scanner([r["p"] for r in rows])
+    return Scanner(sorted(r["p"] for r in hash_sample(lines, F.xxhash64("p"), ["p"], limit).collect()))
 
 
 HIT = T.StructType([T.StructField("paragraph", T.IntegerType()), T.StructField("family", T.StringType()), T.StructField("probability", T.DoubleType()), T.StructField("agreement", T.DoubleType()), T.StructField("confirmed", T.BooleanType())])
