@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from sparkmatch.llm.workers import give_back, small_batches, trimmed
-from sparkmatch.storage import durable
+from sparkmatch.storage import durable, release
 
 DEPTH, GRAM, WIDE = 400, 256, 100
 BIN_WINDOWS, SHARD_STRINGS, HOT_CONTEXTS = 60_000, 20_000, 4096
@@ -299,12 +299,13 @@ def _decide(contexts: DataFrame, bins: int) -> DataFrame:
 def repeated_ranges(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", hot_contexts: int = HOT_CONTEXTS) -> DataFrame:
     """(id, th, a, b): the windows that start at bytes a..b of a document occur elsewhere too."""
     runs = durable(_runs(docs, id_col, text_col))
-    context = F.struct("c1", "c2")
-    shared = (
-        runs.groupBy("anchor").agg(F.count(F.lit(1)).alias("n"), F.min(context).alias("lo"), F.max(context).alias("hi"))
-        .filter("n > 1").select("anchor", (F.col("lo") != F.col("hi")).alias("mixed"))
+    ends = [f(c).alias(f"{c}_{n}") for c in ("c1", "c2") for n, f in (("lo", F.min), ("hi", F.max))]
+    shared = durable(  # a table of its own, so that the join with it can split a hot anchor
+        runs.groupBy("anchor").agg(F.count(F.lit(1)).alias("n"), *ends)
+        .filter("n > 1").select("anchor", ((F.col("c1_lo") != F.col("c1_hi")) | (F.col("c2_lo") != F.col("c2_hi"))).alias("mixed"))
     )
     kept = durable(runs.join(shared, "anchor"))
+    release(runs)
     whole = kept.filter("not mixed").select("id", "th", F.col("first").alias("a"), (F.col("first") + F.col("windows") - 1).alias("b"))
     mixed = kept.filter("mixed")
     distinct = durable(mixed.groupBy("anchor", "c1", "c2", "windows").agg(
