@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import SparkSession
 
 from sparkmatch.functions.ties import MODULUS, MULTIPLIER, PRIME, SECOND
@@ -9,7 +10,6 @@ from sparkmatch.functions.ties import MODULUS, MULTIPLIER, PRIME, SECOND
 
 def register(spark: SparkSession, graphs: dict | None = None) -> list[str]:
     """Install edge_key, owner_block, matching_weight, rmat_edges, neighbors and top_candidates, and views edges_<name> of the given frames."""
-    import pandas as pd
     from pyspark.sql.functions import pandas_udf, udtf
 
     h = lambda x: f"(({x} * {MULTIPLIER}) % {MODULUS})"

@@ -164,12 +164,12 @@ class StageTimes:
     """Executor run time and shuffle wait between two points, from the status store: compute and exchange shares of a run."""
 
     def __init__(self, spark):
-        self.store = spark._jsc.sc().statusStore()
+        self.store, self.jvm, self.gateway = spark._jsc.sc().statusStore(), spark._jvm, spark.sparkContext._gateway
         self.seen = self._totals()
 
     def _totals(self) -> tuple[int, int]:
         run = wait = 0
-        stages = self.store.stageList(None)
+        stages = self.store.stageList(None, False, False, self.gateway.new_array(self.jvm.double, 0), self.jvm.java.util.ArrayList())
         for i in range(stages.size()):
             s = stages.apply(i)
             run += s.executorRunTime()
