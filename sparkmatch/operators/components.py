@@ -15,9 +15,12 @@ from pyspark.sql import functions as F
 from sparkmatch.storage import durable, release
 
 
-def _rewire_larger(edges: DataFrame) -> DataFrame:
+ROWS_PER_FILE = 100_000
+
+
+def _rewire_larger(edges: DataFrame, files: int) -> DataFrame:
     both = edges.select("u", "v").union(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-    low = durable(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")).withColumnRenamed("u", "k"))
+    low = durable(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")).withColumnRenamed("u", "k"), files=files)
     return (
         both.filter("v > u").join(low, F.col("u") == F.col("k"))
         .select(F.least("v", "m").alias("u"), F.greatest("v", "m").alias("v"))
@@ -25,9 +28,9 @@ def _rewire_larger(edges: DataFrame) -> DataFrame:
     )
 
 
-def _rewire_smaller(edges: DataFrame) -> DataFrame:
+def _rewire_smaller(edges: DataFrame, files: int) -> DataFrame:
     # u < v: v's smaller neighbours are the u of its rows
-    low = durable(edges.groupBy("v").agg(F.min("u").alias("m")).withColumnRenamed("v", "k"))
+    low = durable(edges.groupBy("v").agg(F.min("u").alias("m")).withColumnRenamed("v", "k"), files=files)
     joined = edges.join(low, F.col("v") == F.col("k")).select("u", "m").filter("m < u")
     return (
         joined.select(F.col("m").alias("u"), F.col("u").alias("v"))
@@ -52,12 +55,13 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
         .filter("u < v").distinct()
     )
     loops = edges.select(F.explode(F.array(F.col("u").cast("long"), F.col("v").cast("long"))).alias("vid")).filter("vid is not null").distinct()
-    stamp = _stamp(now)
+    stamp, parts = _stamp(now), int(edges.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     for _ in range(max_rounds):
         if stamp[0] == 0:
             break
-        half = durable(_rewire_larger(now))
-        new = durable(_rewire_smaller(half))
+        files = min(parts, -(-2 * stamp[0] // ROWS_PER_FILE))  # a round has at most two rows for each edge before it
+        half = durable(_rewire_larger(now, files), files=files)
+        new = durable(_rewire_smaller(half, files), files=files)
         release(half)
         new_stamp = _stamp(new)
         release(now)

@@ -25,11 +25,18 @@ def shared_folder(spark: SparkSession) -> str:
     return spark.sparkContext.getCheckpointDir().rstrip("/")
 
 
-def durable(df: DataFrame, partition_by: list[str] | None = None) -> DataFrame:
-    """Write ``df`` once and return it as read back, with a plan that is only a scan."""
+def durable(df: DataFrame, partition_by: list[str] | None = None, codec: str = "none", files: int | None = None) -> DataFrame:
+    """Write ``df`` once and return it as read back, with a plan that is only a scan.
+
+    The default leaves pages uncompressed: the tables hold ids and hashes that column encodings
+    already pack, and block codecs keep off-heap buffers per file that add up over many small
+    tables. ``files`` bounds the number of files of a table known to be small.
+    """
+    if files is not None:
+        df = df.coalesce(max(1, files))
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/t-{uuid.uuid4().hex}"
-    writer = df.write.mode("error")
+    writer = df.write.mode("error").option("compression", codec)
     if partition_by:
         writer = writer.partitionBy(*partition_by)
     writer.parquet(path)
