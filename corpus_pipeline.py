@@ -66,7 +66,7 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, before = load_table(spark, sf_dir, "documents"), None
     for _, stage in STAGES:
-        docs = durable(stage(spark, docs, sf_dir))
+        docs = durable(stage(spark, docs, sf_dir), codec="zstd")
         release(before)
         before = docs
     return docs

@@ -152,31 +152,32 @@ def link_forest(distinct: DataFrame, run: int = RUN) -> DataFrame:
     def emit(batches):
         for batch in batches:
             fp = batch.column(0).to_numpy().view(np.uint64)
-            for i in range(0, len(fp), 20_000):
-                part = fp[i : i + 20_000]
+            for i in range(0, len(fp), 5_000):
+                part = fp[i : i + 5_000]
                 r, k = keys_of(part)
                 yield pa.RecordBatch.from_arrays([pa.array(k.astype(np.int32)), pa.array(part[r].view(np.int64))], ["key", "fp"])
 
     def meet(batches):
-        key, fp = np.empty(0, np.int32), np.empty(0, np.uint64)
-
         def give(k, f):
             u, v, dense = _run_links(f, k, run)
             both = np.concatenate([u, dense]).view(np.int64)
             other = pa.array(np.concatenate([v, dense]).view(np.int64), mask=np.arange(len(both)) >= len(u))
             return pa.RecordBatch.from_arrays([pa.array(both), other], ["u", "v"])
 
+        keys, fps, held = [], [], 0
         for batch in batches:
-            key = np.concatenate([key, batch.column(0).to_numpy()])
-            fp = np.concatenate([fp, batch.column(1).to_numpy().view(np.uint64)])
-            if len(key) < 400_000:
+            keys.append(batch.column(0).to_numpy())
+            fps.append(batch.column(1).to_numpy().view(np.uint64))
+            held += len(keys[-1])
+            if held < 300_000:
                 continue
+            key, fp = np.concatenate(keys), np.concatenate(fps)
             whole = int(np.searchsorted(key, key[-1]))  # the last run may go on
             if whole:
                 yield give(key[:whole], fp[:whole])
-                key, fp = key[whole:], fp[whole:]
-        if len(key):
-            yield give(key, fp)
+            keys, fps, held = [key[whole:].copy()], [fp[whole:].copy()], min(len(key) - whole, 299_999 if whole else 0)
+        if keys and sum(map(len, keys)):
+            yield give(np.concatenate(keys), np.concatenate(fps))
 
     keyed = distinct.select("fp").mapInArrow(trimmed(emit), "key int, fp bigint")
     return keyed.repartition("key").sortWithinPartitions("key").mapInArrow(trimmed(meet), "u bigint, v bigint")
