@@ -44,15 +44,16 @@ def _stamp(df: DataFrame) -> tuple:
     return tuple(df.agg(F.count(F.lit(1)), F.bit_xor(digest), F.sum(F.shiftrightunsigned(digest, 20))).first())
 
 
-def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame, max_rounds: int = 60, rows: int | None = None) -> DataFrame:
     """(u, v) links -> (vid, label): label is the smallest id that a vertex can reach.
 
+    ``rows``, where the caller knows it, bounds the links and with them the files that are written.
     Only vertices with an edge appear. Loops and nulls are ignored; an empty input gives an
     empty result. Raises if ``max_rounds`` is not enough, never returns a partial labelling.
     """
     now = durable(
         edges.select(F.least("u", "v").cast("long").alias("u"), F.greatest("u", "v").cast("long").alias("v"))
-        .filter("u < v").distinct()
+        .filter("u < v").distinct(), files=None if rows is None else -(-rows // ROWS_PER_FILE)
     )
     loops = edges.select(F.explode(F.array(F.col("u").cast("long"), F.col("v").cast("long"))).alias("vid")).filter("vid is not null").distinct()
     stamp, parts = _stamp(now), int(edges.sparkSession.conf.get("spark.sql.shuffle.partitions"))
