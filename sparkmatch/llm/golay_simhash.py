@@ -30,9 +30,10 @@ from pyspark.sql import functions as F
 
 from sparkmatch.llm.workers import small_batches, trimmed
 from sparkmatch.operators.components import components
+from sparkmatch.plans.iterate import checkpoint_counted
 from sparkmatch.storage import durable
 
-SHINGLE, SEED, DISTANCE, RUN = 4, 42, 4, 4096
+SHINGLE, SEED, DISTANCE, RUN, ROWS_PER_FILE = 4, 42, 4, 4096, 250_000
 SEGMENTS = ((0, 22), (22, 21), (43, 21))
 GOLAY = 0xC75  # fixed value: generator polynomial x^11+x^10+x^6+x^5+x^4+x^2+1 of the (23, 12) code
 
@@ -194,14 +195,16 @@ def dense_links(distinct: DataFrame) -> DataFrame:
 
 def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE, run: int = RUN) -> DataFrame:
     """(doc_id, fp, component_id): documents whose fingerprints link, directly or through others, share the smallest id."""
-    printed = durable(fingerprints(docs, id_col, text_col, shingle))
-    distinct = durable(printed.groupBy("fp").agg(F.min("doc_id").alias("low")))
-    raw = durable(link_forest(distinct, run))
+    printed, seen = checkpoint_counted(fingerprints(docs, id_col, text_col, shingle))
+    files = -(-seen["rows"] // ROWS_PER_FILE)
+    distinct = durable(printed.groupBy("fp").agg(F.min("doc_id").alias("low")), files=files)
+    raw, links_seen = checkpoint_counted(link_forest(distinct, run).distinct(), files=files)
     dense = raw.filter("v is null").select(F.col("u").alias("fp")).distinct()
     links = raw.filter("v is not null").select("u", "v")
+    known = links_seen["rows"]
     if not dense.isEmpty():
-        links = links.union(dense_links(dense))
-    labels = durable(components(links))
+        links, known = links.union(dense_links(dense)), None
+    labels = durable(components(links, rows=known), files=files)
     named = distinct.join(labels, distinct["fp"] == labels["vid"], "left").select("fp", "low", F.coalesce("label", "fp").alias("label"))
     lowest = named.groupBy("label").agg(F.min("low").alias("component_id"))
     by_fp = named.join(lowest, "label").select("fp", "component_id")
