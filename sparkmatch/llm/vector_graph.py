@@ -28,6 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from sparkmatch.llm.workers import hash_sample
 from sparkmatch.operators.components import components
 from sparkmatch.storage import durable, release
 
@@ -135,8 +136,8 @@ def _members(good: DataFrame, overlap: int) -> DataFrame:
     centres = {}
     for row in good.groupBy(F.size("v").alias("size")).count().orderBy(F.desc("count")).limit(64).collect():
         k = min(MAX_CENTRES, -(-int(row["count"]) * overlap // SHARD))
-        sample = good.filter(F.size("v") == row["size"]).select("v", F.xxhash64("uid").alias("h")).orderBy("h").limit(k * SAMPLE_PER_CENTRE)
-        m = np.array([r["v"] for r in sample.select("v").collect()], np.float64)
+        sample = hash_sample(good.filter(F.size("v") == row["size"]), F.xxhash64("uid"), ["v"], k * SAMPLE_PER_CENTRE)
+        m = np.array(sorted(r["v"] for r in sample.collect()), np.float64)
         m /= np.linalg.norm(m / np.abs(m).max(axis=1, keepdims=True), axis=1, keepdims=True) * np.abs(m).max(axis=1, keepdims=True)
         centres[row["size"]] = centres_of(m, k).astype(np.float64)
 
@@ -230,7 +231,8 @@ def audit(base: DataFrame, counts: DataFrame, threshold: float, size: int = AUDI
     import pyarrow as pa
 
     good = base.filter("v is not null")
-    picked = good.join(counts, "uid", "left").select("uid", "v", F.coalesce("n_links", F.lit(0)).alias("n")).orderBy(F.xxhash64(F.lit(3), "uid")).limit(size).collect()
+    counted = good.join(counts, "uid", "left").select("uid", "v", F.coalesce("n_links", F.lit(0)).alias("n"))
+    picked = hash_sample(counted, F.xxhash64(F.lit(3), "uid"), ["uid", "v", "n"], size).collect()
     by_size: dict[int, tuple] = {}
     for r in picked:
         by_size.setdefault(len(r["v"]), []).append(r)

@@ -45,10 +45,12 @@ def trimmed(run):
 def hash_sample(df: DataFrame, key: F.Column, columns: list[str], limit: int) -> DataFrame:
     """At most ``limit`` rows of ``columns``: those with the smallest hashes of ``key``, one per hash.
 
-    The hashes alone are ranked first, so tasks send numbers and not texts; equal keys count once.
+    A first count turns the limit into a threshold on the hash, so every task sends only its own
+    share of about twice the limit, however many tasks there are; equal keys are merged before that.
     """
     hashed = df.select(key.alias("_h"), *columns)
-    top = hashed.select("_h").distinct().orderBy("_h").limit(limit).agg(F.max("_h")).first()[0]
-    if top is None:
-        return hashed.select(*columns).limit(0)
-    return hashed.filter(F.col("_h") <= top).groupBy("_h").agg(F.min(F.struct(*columns)).alias("r")).select("r.*")
+    n = hashed.count()
+    if n > 4 * limit:
+        hashed = hashed.filter(F.col("_h").bitwiseAND(F.lit((1 << 53) - 1)) <= F.lit(int((1 << 53) * min(1.0, 2 * limit / n))))
+    merged = hashed.groupBy("_h").agg(F.min(F.struct(*columns)).alias("r"))
+    return merged.orderBy("_h").limit(limit).select("r.*")
