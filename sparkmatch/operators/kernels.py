@@ -150,8 +150,8 @@ def exact_weight(u, v, w) -> int:
     return value[-1]
 
 
-def reverse_cuthill_mckee(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(ids, level order) of one connected graph: breadth first from its vertex of least (degree, id), neighbours by (degree, id); not yet reversed."""
+def reverse_cuthill_mckee(u: np.ndarray, v: np.ndarray, peripheral: bool = False) -> tuple[np.ndarray, np.ndarray]:
+    """(ids, level order) of one connected graph: breadth first from its vertex of least (degree, id), neighbours by (degree, id); not yet reversed. ``peripheral`` moves the start to the far end while that deepens the levels."""
     ids, flat = np.unique(np.concatenate([u, v]), return_inverse=True)
     a, b = flat[: len(u)], flat[len(u) :]
     deg = np.bincount(flat, minlength=len(ids))
@@ -159,14 +159,21 @@ def reverse_cuthill_mckee(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.
     for x, y in zip(a.tolist(), b.tolist(), strict=True):
         near[x].append(y)
         near[y].append(x)
-    root = int(np.lexsort((ids, deg))[0])
-    order, seen = [root], {root}
-    for x in order:
-        new = sorted((y for y in near[x] if y not in seen), key=lambda y: (deg[y], y))
-        for y in new:
-            if y not in seen:
-                seen.add(y)
+    def walk(root: int) -> tuple[list[int], dict[int, int]]:
+        order, level = [root], {root: 0}
+        for x in order:
+            for y in sorted((y for y in near[x] if y not in level), key=lambda y: (deg[y], y)):
+                level[y] = level[x] + 1
                 order.append(y)
+        return order, level
+
+    order, level = walk(int(np.lexsort((ids, deg))[0]))
+    while peripheral:
+        far = min((x for x in order if level[x] == level[order[-1]]), key=lambda x: (deg[x], x))
+        again, deeper = walk(far)
+        if deeper[again[-1]] <= level[order[-1]]:
+            break
+        order, level = again, deeper
     position = np.empty(len(ids), np.int64)
     position[order] = np.arange(len(ids))
     return ids, position

@@ -16,11 +16,12 @@ from sparkmatch.plans.iterate import checkpoint_counted
 from sparkmatch.storage import durable, release
 
 
-def rcm_order(edges: DataFrame, max_local: int = 2_000_000, max_levels: int = 1_000_000) -> DataFrame:
+def rcm_order(edges: DataFrame, max_local: int = 2_000_000, max_levels: int = 1_000_000, peripheral: bool = False) -> DataFrame:
     """(vid, pos): reverse Cuthill-McKee. Components follow each other by smallest id; each starts at its vertex of least (degree, id).
 
     Components of at most ``max_local`` edges are ordered in one task each, larger ones level by
-    level over all tasks; both give the same order.
+    level over all tasks; both give the same order. ``peripheral`` (small components only) starts from a
+    vertex at the far end.
     """
     labels = durable(components(edges))
     tagged = durable(edges.join(labels.select(F.col("vid").alias("u"), "label"), "u"))
@@ -30,7 +31,7 @@ def rcm_order(edges: DataFrame, max_local: int = 2_000_000, max_levels: int = 1_
     def order(table):
         import pyarrow as pa
 
-        ids, pos = kernels.reverse_cuthill_mckee(table.column("u").to_numpy(), table.column("v").to_numpy())
+        ids, pos = kernels.reverse_cuthill_mckee(table.column("u").to_numpy(), table.column("v").to_numpy(), peripheral)
         return pa.table({"label": np.full(len(ids), table.column("label")[0].as_py()), "vid": ids, "at": pos})
 
     local = small.groupBy("label").applyInArrow(order, "label bigint, vid bigint, at bigint")

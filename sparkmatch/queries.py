@@ -568,6 +568,43 @@ def cube_trade(spark, sf):
     return j.cube("c_mktsegment", "s_nationkey").agg(F.count(F.lit(1)).alias("n"), F.sum("w").alias("w"))
 
 
+@query("SELECT c_mktsegment, s_nationkey, count(*) AS n, CAST(grouping(c_mktsegment) AS INTEGER) AS all_segments FROM lineitem JOIN orders ON l_orderkey=o_orderkey JOIN customer ON o_custkey=c_custkey JOIN supplier ON l_suppkey=s_suppkey GROUP BY GROUPING SETS ((c_mktsegment), (s_nationkey), ())")
+def grouping_sets_trade(spark, sf):
+    l, o = load_table(spark, sf, "lineitem").select("l_orderkey", "l_suppkey"), load_table(spark, sf, "orders").select("o_orderkey", "o_custkey")
+    c, s = load_table(spark, sf, "customer").select("c_custkey", "c_mktsegment"), load_table(spark, sf, "supplier").select("s_suppkey", "s_nationkey")
+    j = l.join(o, F.col("l_orderkey") == F.col("o_orderkey")).join(c, F.col("o_custkey") == F.col("c_custkey")).join(s, F.col("l_suppkey") == F.col("s_suppkey"))
+    sets = j.groupingSets([["c_mktsegment"], ["s_nationkey"], []], "c_mktsegment", "s_nationkey")
+    return sets.agg(F.count(F.lit(1)).alias("n"), F.grouping("c_mktsegment").cast("int").alias("all_segments"))
+
+
+@query("SELECT user_id % 10 AS g, count(*) FILTER (WHERE event_type='click') AS click, count(*) FILTER (WHERE event_type='purchase') AS purchase, count(*) FILTER (WHERE event_type='view') AS view FROM events GROUP BY 1")
+def pivot_events(spark, sf):
+    e = load_table(spark, sf, "events").select((F.col("user_id") % 10).alias("g"), "event_type")
+    p = e.groupBy("g").pivot("event_type", ["click", "purchase", "view"]).agg(F.count(F.lit(1)))
+    return p.select("g", *(F.coalesce(c, F.lit(0)).cast("long").alias(c) for c in ("click", "purchase", "view")))
+
+
+@query("SELECT event_id, count(*) OVER w AS n, CAST(sum(CAST(round(value*100) AS BIGINT)) OVER w AS BIGINT) AS c FROM (SELECT *, CAST(floor(epoch(ts)) AS BIGINT) AS s FROM events) WINDOW w AS (PARTITION BY user_id ORDER BY s RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW)")
+def range_frame_events(spark, sf):
+    """Events of the same user in the hour before each event."""
+    e = load_table(spark, sf, "events").select("event_id", "user_id", epoch_seconds("ts").alias("s"), cents("value").alias("c"))
+    w = W.partitionBy("user_id").orderBy("s").rangeBetween(-3600, 0)
+    return e.select("event_id", F.count(F.lit(1)).over(w).alias("n"), F.sum("c").over(w).alias("c"))
+
+
+@query(f"SELECT side, quantile_disc(deg, 0.5) AS median, quantile_disc(deg, 0.9) AS p90, max(deg) AS top FROM (SELECT src % 2 AS side, count(*) AS deg FROM {S.arcs('trade')} GROUP BY src) GROUP BY 1")
+def degree_percentiles_trade(spark, sf):
+    v = C.vertices(WORKLOADS["trade"](spark, sf)).select((F.col("vid") % 2).alias("side"), "deg")
+    return v.groupBy("side").agg(F.percentile_approx("deg", 0.5, 1_000_000).alias("median"), F.percentile_approx("deg", 0.9, 1_000_000).alias("p90"), F.max("deg").alias("top"))
+
+
+@query(f"SELECT src AS vid, CAST(ntile(4) OVER (PARTITION BY src % 2 ORDER BY deg DESC, src) AS INTEGER) AS quarter, CAST(dense_rank() OVER (PARTITION BY src % 2 ORDER BY deg DESC) AS INTEGER) AS place FROM (SELECT src, count(*) AS deg FROM {S.arcs('supply')} GROUP BY src)")
+def degree_quarters_supply(spark, sf):
+    v = C.vertices(WORKLOADS["supply"](spark, sf))
+    side = W.partitionBy(F.col("vid") % 2)
+    return v.select("vid", F.ntile(4).over(side.orderBy(F.desc("deg"), "vid")).alias("quarter"), F.dense_rank().over(side.orderBy(F.desc("deg"))).alias("place"))
+
+
 _EPOCH = "CAST(floor(epoch(ts)) AS BIGINT)"
 
 
