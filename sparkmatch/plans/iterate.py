@@ -17,10 +17,10 @@ def checkpoint(df: DataFrame) -> DataFrame:
     return durable(df)
 
 
-def checkpoint_counted(df: DataFrame, files: int | None = None, **measures) -> tuple[DataFrame, dict]:
+def checkpoint_counted(df: DataFrame, files: int | None = None, codec: str = "none", **measures) -> tuple[DataFrame, dict]:
     """Write df and observe measures (rows at least) on the same job, so that no count job follows."""
     seen = Observation(uuid.uuid4().hex)
-    out = durable(df.observe(seen, F.count(F.lit(1)).alias("rows"), *(c.alias(k) for k, c in measures.items())), files=files)
+    out = durable(df.observe(seen, F.count(F.lit(1)).alias("rows"), *(c.alias(k) for k, c in measures.items())), files=files, codec=codec)
     return out, seen.get
 
 

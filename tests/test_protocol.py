@@ -34,9 +34,9 @@ def test_transports_give_the_same_matching(handoff, exchange):
 def test_every_vertex_its_own_owner(spark):
     """Fixture: parking equals greedy, eager refusal loses weight, on synchronous single-vertex owners."""
     e = durable(WORKLOADS["handoff"](spark, "/root/testdata/sf0.01").select("u", "v", "w"))
-    own = durable(P.owner_block(C.vertices(e), 150))
-    a = durable(C.with_parts(C.arcs(e), own))
-    park, eager = (protocol.run_supersteps(a, 150, "p2p", policy) for policy in ("park", "eager"))
+    own = durable(P.owner_block(C.vertices(e), 150).coalesce(1))
+    a = durable(C.with_parts(C.arcs(e), own).coalesce(1))
+    park, eager = (protocol.run_supersteps(a, 150, "one_sided" if policy == "eager" else "nbr_coll", policy) for policy in ("park", "eager"))
     assert M.matching_stats(park.matching).first()["weight"] == 2336925
     assert M.matching_stats(eager.matching).first()["weight"] < 2336925
     assert M.message_stats(park.messages).first()["most_per_incidence"] == 1
