@@ -299,14 +299,14 @@ def _decide(contexts: DataFrame, bins: int) -> DataFrame:
 
 def repeated_ranges(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", hot_contexts: int = HOT_CONTEXTS) -> DataFrame:
     """(id, th, a, b): the windows that start at bytes a..b of a document occur elsewhere too."""
-    runs, seen = checkpoint_counted(_runs(docs, id_col, text_col))
+    runs, seen = checkpoint_counted(_runs(docs, id_col, text_col), codec="zstd")
     files = -(-seen["rows"] // ROWS_PER_FILE)
     ends = [f(c).alias(f"{c}_{n}") for c in ("c1", "c2") for n, f in (("lo", F.min), ("hi", F.max))]
     shared = durable(  # a table of its own, so that the join with it can split a hot anchor
         runs.groupBy("anchor").agg(F.count(F.lit(1)).alias("n"), *ends)
         .filter("n > 1").select("anchor", ((F.col("c1_lo") != F.col("c1_hi")) | (F.col("c2_lo") != F.col("c2_hi"))).alias("mixed")),
         files=files)
-    kept, seen = checkpoint_counted(runs.join(shared, "anchor"), files=files)
+    kept, seen = checkpoint_counted(runs.join(shared, "anchor"), files=files, codec="zstd")
     release(runs)
     whole = kept.filter("not mixed").select("id", "th", F.col("first").alias("a"), (F.col("first") + F.col("windows") - 1).alias("b"))
     mixed = kept.filter("mixed")
@@ -315,7 +315,7 @@ def repeated_ranges(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     crowded = distinct.groupBy("anchor").agg(F.count(F.lit(1)).alias("contexts")).filter(F.col("contexts") > hot_contexts).select("anchor", F.lit(True).alias("hot"))
     wanted = distinct.join(crowded, "anchor", "left").withColumn("hot", F.coalesce("hot", F.lit(False)))
     total = distinct.agg(F.coalesce(F.sum("windows"), F.lit(0))).first()[0]
-    decided = _decide(_contexts(docs, wanted, id_col, text_col), max(1, -(-int(total) // BIN_WINDOWS)))
+    decided = durable(_decide(_contexts(docs, wanted, id_col, text_col), max(1, -(-int(total) // BIN_WINDOWS))))  # ends the shuffles behind it
     back = mixed.join(decided.select("anchor", "c1", "c2", "a", "b"), ["anchor", "c1", "c2"]).select(
         "id", "th", (F.col("first") + F.col("a")).alias("a"), (F.col("first") + F.col("b")).alias("b"))
     return whole.unionByName(back)

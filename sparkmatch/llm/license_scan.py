@@ -201,9 +201,10 @@ class Scanner:
 
 
 def fit(docs: DataFrame, text_col: str = "text", limit: int = BACKGROUND) -> Scanner:
-    """Train with at most ``limit`` paragraphs of the corpus as background, the first by their hash."""
-    lines = docs.select(F.explode(F.split(text_col, "\n")).alias("p")).filter((F.length("p") > 0) & (F.length("p") <= 2000) & ~F.col("p").rlike(f"(?i){LICENCE_WORDS.pattern}"))
-    return Scanner(sorted(r["p"] for r in hash_sample(lines, F.xxhash64("p"), ["p"], limit).collect()))
+    """Train with at most ``limit`` paragraphs of the corpus as background, the first by their hash, less those with licence words."""
+    lines = docs.select(F.explode(F.split(text_col, "\n")).alias("p")).filter((F.length("p") > 0) & (F.length("p") <= 2000))
+    sample = hash_sample(lines, F.xxhash64("p"), ["p"], limit)
+    return Scanner(sorted(r["p"] for r in sample.collect() if not LICENCE_WORDS.search(r["p"])))
 
 
 HIT = T.StructType([T.StructField("paragraph", T.IntegerType()), T.StructField("family", T.StringType()), T.StructField("probability", T.DoubleType()), T.StructField("agreement", T.DoubleType()), T.StructField("confirmed", T.BooleanType())])
