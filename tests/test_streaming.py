@@ -57,7 +57,7 @@ def test_incremental_equals_batch(spark):
 def test_heaviest_neighbour_plan(spark, tmp_path):
     frame(spark, [(1, 2, 5), (1, 3, 9), (2, 1, 4)]).selectExpr("u as user_id", "v as other", "w").write.parquet(str(tmp_path / "p"))
     s = spark.readStream.schema("user_id bigint, other bigint, w bigint").parquet(str(tmp_path / "p"))
-    q = ST.heaviest_neighbour(s).writeStream.format("memory").queryName("heaviest").outputMode("update").option("checkpointLocation", str(tmp_path / "ck")).start()
-    q.processAllAvailable()
+    q = ST.heaviest_neighbour(s).writeStream.format("memory").queryName("heaviest").outputMode("update").option("checkpointLocation", str(tmp_path / "ck")).trigger(once=True).start()  # one batch: timers would keep others coming
+    q.awaitTermination(60)
     q.stop()
     assert {(r["user_id"], r["mate"], r["w"]) for r in spark.table("heaviest").collect()} == {(1, 3, 9), (2, 1, 4)}
