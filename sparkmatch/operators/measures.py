@@ -161,22 +161,22 @@ def timed(fn: Callable[[], object]) -> tuple[object, float]:
 
 
 class StageTimes:
-    """Executor run time and shuffle wait between two points, from the status store: compute and exchange shares of a run."""
+    """Executor run time and exchange wait of the stages that start after this point, from the status store.
+
+    The store keeps the latest stages only; shares are those of the stages it still has.
+    """
 
     def __init__(self, spark):
         self.store, self.jvm, self.gateway = spark._jsc.sc().statusStore(), spark._jvm, spark.sparkContext._gateway
-        self.seen = self._totals()
+        self.last = max((s.stageId() for s in self._stages()), default=-1)
 
-    def _totals(self) -> tuple[int, int]:
-        run = wait = 0
-        stages = self.store.stageList(None, False, False, self.gateway.new_array(self.jvm.double, 0), self.jvm.java.util.ArrayList())
-        for i in range(stages.size()):
-            s = stages.apply(i)
-            run += s.executorRunTime()
-            wait += s.shuffleFetchWaitTime() + s.shuffleWriteTime() // 1_000_000
-        return run, wait
+    def _stages(self) -> list:
+        found = self.store.stageList(None, False, False, self.gateway.new_array(self.jvm.double, 0), self.jvm.java.util.ArrayList())
+        return [found.apply(i) for i in range(found.size())]
 
     def shares(self) -> dict:
-        run, wait = (b - a for a, b in zip(self.seen, self._totals()))
-        total = max(1, run)
-        return {"run_ms": run, "exchange_ms": wait, "compute_pct": 100 * (1 - min(1, wait / total)), "exchange_pct": 100 * min(1, wait / total)}
+        mine = [s for s in self._stages() if s.stageId() > self.last]
+        run = sum(s.executorRunTime() for s in mine)
+        wait = min(run, sum(s.shuffleFetchWaitTime() + s.shuffleWriteTime() // 1_000_000 for s in mine))
+        share = 100 * wait / max(1, run)
+        return {"run_ms": run, "exchange_ms": wait, "compute_pct": 100 - share, "exchange_pct": share}

@@ -142,6 +142,6 @@ def test_experiments_run(spark, sf, name):
 
 def test_measured_run(spark, sf):
     rows = [E.measure(spark, sf, "handoff", 4, v) for v in ("p2p", "nbr_coll", "ext_p2p")]
-    assert len({r["weight"] for r in rows}) == 1 and all(r["edp"] > 0 for r in rows)
+    assert len({r["weight"] for r in rows}) == 1 and all(r["edp"] > 0 and 0 <= r["exchange_pct"] <= 100 for r in rows)
     best, profile = E.best_and_profile(spark, rows)
     assert best.count() == 1 and profile.count() >= 2
