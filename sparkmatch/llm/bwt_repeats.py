@@ -355,3 +355,25 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
 
     schema = T.StructType([T.StructField("row", joined.schema["row"].dataType)] + [T.StructField("text", T.StringType())] * keep_text + [T.StructField(n, T.LongType()) for n in ("n_bytes", "n_removed", "n_spans")] + [T.StructField("kept_sha256", T.StringType())])
     return joined.mapInArrow(trimmed(run), schema)
+
+
+STEP = 500  # windows that the SQL check cuts from one piece of a text
+ORACLE_SQL = f"""
+WITH h AS (SELECT doc_id, row_number() OVER () AS r, lower(hex(encode(coalesce(text, '')))) AS x FROM documents),
+n AS (SELECT *, len(x) // 2 AS size FROM h),
+parts AS (SELECT r, p, substr(x, CAST(2 * p + 1 AS BIGINT), 2 * {STEP + DEPTH - 1}) AS x, least({STEP}, size - {DEPTH - 1} - p) AS k
+          FROM (SELECT r, x, size, unnest(range(0, greatest(0, size - {DEPTH - 1}), {STEP})) AS p FROM n)),
+windows AS (SELECT r, p + i AS s, md5_number(substr(x, CAST(2 * i + 1 AS BIGINT), {2 * DEPTH})) AS name FROM (SELECT r, p, x, unnest(range(0, k)) AS i FROM parts)),
+again AS (SELECT name FROM windows GROUP BY name HAVING count(*) > 1),
+hits AS (SELECT r, s FROM windows WHERE name IN (SELECT name FROM again)),
+marked AS (SELECT r, s, CASE WHEN s - lag(s) OVER (PARTITION BY r ORDER BY s) <= {DEPTH} THEN 0 ELSE 1 END AS fresh FROM hits),
+grouped AS (SELECT r, s, sum(fresh) OVER (PARTITION BY r ORDER BY s) AS g FROM marked),
+spans AS (SELECT r, g, min(s) AS a, max(s) + {DEPTH} AS b FROM grouped GROUP BY r, g),
+gaps AS (SELECT r, coalesce(lag(b) OVER (PARTITION BY r ORDER BY a), 0) AS a, a AS b FROM spans
+         UNION ALL SELECT r, max(b), NULL FROM spans GROUP BY r),
+kept AS (SELECT r, string_agg(substr(x, CAST(2 * a + 1 AS BIGINT), CAST(2 * (coalesce(b, size) - a) AS BIGINT)), '' ORDER BY a) AS y FROM gaps JOIN n USING (r) GROUP BY r),
+lost AS (SELECT r, sum(b - a) AS n_removed, count(*) AS n_spans FROM spans GROUP BY r)
+SELECT doc_id, CAST(size AS BIGINT) AS n_bytes, CAST(coalesce(n_removed, 0) AS BIGINT) AS n_removed, CAST(coalesce(n_spans, 0) AS BIGINT) AS n_spans,
+       sha256(unhex(coalesce(y, x))) AS kept_sha256
+FROM n LEFT JOIN lost USING (r) LEFT JOIN kept USING (r)
+"""

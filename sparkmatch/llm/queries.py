@@ -67,4 +67,7 @@ QUERIES = {f.__name__: f for f in (
     op1_simhash_near_dedup, op2_license_scan, op3_bpe_round_trip, op4_transport_streams, op5_suffix_array_dedup, op6_line_dedup, op7_url_filters,
     op8_power_of_two_packing, op9_language_id, op10_vector_near_dedup,
 )}
-ORACLES = {"op6_line_dedup": line_dedup.ORACLE_SQL, "op7_url_filters": url_rules.ORACLE_SQL}
+ORACLES = {
+    "op5_suffix_array_dedup": bwt_repeats.ORACLE_SQL, "op6_line_dedup": line_dedup.ORACLE_SQL, "op7_url_filters": url_rules.ORACLE_SQL,
+    "op10_vector_near_dedup": vector_graph.ORACLE_SQL,
+}

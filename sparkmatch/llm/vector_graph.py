@@ -280,3 +280,21 @@ def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "
     lowest = named.groupBy("label").agg(F.min("vid").alias("component_id"))
     return named.join(lowest, "label").select(
         F.col("vid").alias("vec_id"), "n_links", "component_id", F.col("vid").eqNullSafe(F.col("component_id")).alias("kept"))
+
+
+ORACLE_SQL = f"""
+WITH RECURSIVE v AS MATERIALIZED (
+  SELECT row_number() OVER () AS r, vec_id, CAST(embedding AS DOUBLE[]) AS e FROM embeddings),
+good AS MATERIALIZED (
+  SELECT r, vec_id, e, len(e) AS k, sqrt(list_sum(list_transform(e, lambda x: x * x))) AS norm FROM v
+  WHERE len(list_filter(e, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
+links AS MATERIALIZED (
+  SELECT a.r AS x, b.r AS y FROM good a JOIN good b ON a.r < b.r AND a.k = b.k
+  WHERE a.norm > 0 AND b.norm > 0 AND list_dot_product(a.e, b.e) / (a.norm * b.norm) >= {THRESHOLD}),
+both_ways AS MATERIALIZED (SELECT x, y FROM links UNION ALL SELECT y, x FROM links),
+reach(r, y) AS (SELECT r, r FROM v UNION SELECT reach.r, both_ways.y FROM reach JOIN both_ways ON both_ways.x = reach.y),
+lowest AS (SELECT reach.r, min(v.vec_id) AS component_id FROM reach JOIN v ON v.r = reach.y GROUP BY reach.r),
+degree AS (SELECT x AS r, count(*) AS n FROM both_ways GROUP BY x)
+SELECT vec_id, CAST(coalesce(n, 0) AS BIGINT) AS n_links, component_id, vec_id IS NOT DISTINCT FROM component_id AS kept
+FROM v JOIN lowest USING (r) LEFT JOIN degree USING (r)
+"""

@@ -100,3 +100,13 @@ def test_query(spark, sf):
     texts = {r["doc_id"]: r["text"] for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
     got = {r["doc_id"]: (r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"]) for r in op5_suffix_array_dedup(spark, sf).collect()}
     assert got == slow(texts)
+
+
+def test_sql_against_brute_force():
+    import duckdb
+    import pyarrow as pa
+
+    texts = passages(2)
+    con = duckdb.connect()
+    con.register("documents", pa.table({"doc_id": pa.array(texts.keys(), pa.int64()), "text": pa.array(texts.values(), pa.string())}))
+    assert {r[0]: r[1:] for r in con.execute(B.ORACLE_SQL).fetchall()} == slow(texts)

@@ -75,3 +75,17 @@ def test_search_reaches_what_is_in_range():
     seen = V.range_search(s, V.robust_prune(s), 0.82)
     near = s >= 0.9
     assert (seen & near).sum() >= 0.99 * near.sum()
+
+
+def test_sql_against_brute_force():
+    import duckdb
+    import pyarrow as pa
+
+    a, nan, inf = [1.0, 0.0, 0.0], float("nan"), float("inf")
+    odd = [a, a, None, [], [0.0] * 3, [nan, 1.0, 0.0], [None, 1.0, 0.0], [inf, 0.0, 0.0], [1.0, 0.0], [2.0, 0.0]]
+    rows = list(enumerate(odd + clumps(5, 6, 40)))
+    con = duckdb.connect()
+    con.register("embeddings", pa.table({"vec_id": pa.array([i for i, _ in rows], pa.int64()), "embedding": pa.array([v for _, v in rows], pa.list_(pa.float32()))}))
+    got = con.execute(V.ORACLE_SQL).fetchall()
+    assert sorted((r[:3] for r in got), key=repr) == exact(rows)
+    assert all(r[3] == (r[0] == r[2]) for r in got)
