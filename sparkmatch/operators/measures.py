@@ -141,6 +141,29 @@ def memory_model(arcs: DataFrame, messages: DataFrame, p: int) -> DataFrame:
     return row.select("common", extra.alias("x")).select("x.variant", ((F.col("common") + F.col("x.b")) / (p * 1e6)).alias("mb_per_owner"))
 
 
+def transport_model(messages: DataFrame, degrees: DataFrame, latency: float = 2e-6, put: float = 3e-7, byte: float = 1e-10) -> DataFrame:
+    """(variant, seconds, supersteps, widest): modelled exchange time of a message log on a network, under each transport.
+
+    ``latency`` is the cost of a two-sided message at either end, ``put`` that of a remote write, ``byte`` that of a byte.
+    p2p pays both ends of every message and its envelope, and no owner waits for another, so the busiest owner counts.
+    The other two end each superstep together, with the busiest owner of that step: one_sided pays a write for each
+    message, a count for each neighbour and a flush; nbr_coll pays, whatever there is to send, a count and a buffer for
+    each neighbour, and the bytes. degrees (part, deg) are those of the process graph.
+    """
+    sides = F.explode(F.array(F.struct(F.col("src_part").alias("part"), F.lit(1).alias("out")), F.struct(F.col("dst_part").alias("part"), F.lit(0).alias("out"))))
+    pairs = messages.groupBy("step", "src_part", "dst_part").agg(F.count(F.lit(1)).alias("n")).select("step", "n", sides.alias("x"))
+    load = pairs.groupBy("step", "x.part").agg(F.sum(F.col("n") * F.col("x.out")).alias("sent"), F.sum("n").alias("n")).join(degrees, "part")
+    zero = F.lit(0.0)
+    free = load.groupBy("part").agg(F.sum("n").alias("n")).agg(F.coalesce(F.max("n") * (latency + (RECORD_BYTES + ENVELOPE_BYTES) * byte), zero).alias("p2p"))
+    step = load.groupBy("step").agg(
+        F.max(F.col("sent") * put + F.col("n") * RECORD_BYTES * byte + (F.col("deg") + 1) * latency).alias("one_sided"), F.max(F.col("n") * RECORD_BYTES * byte).alias("data"))
+    barred = step.agg(F.coalesce(F.sum("one_sided"), zero).alias("one_sided"), F.coalesce(F.sum("data"), zero).alias("data"), F.count(F.lit(1)).alias("supersteps"))
+    widest = degrees.agg(F.coalesce(F.max("deg"), F.lit(0)).alias("widest"))
+    times = {"p2p": F.col("p2p"), "one_sided": F.col("one_sided"), "nbr_coll": F.col("data") + F.col("supersteps") * F.col("widest") * 2 * latency}
+    rows = F.inline(F.array(*(F.struct(F.lit(k).alias("variant"), t.alias("seconds"), "supersteps", "widest") for k, t in times.items())))
+    return free.crossJoin(barred).crossJoin(widest).select(rows)  # one row each
+
+
 def trade_off(runs: DataFrame) -> DataFrame:
     """Ranks of variants by seconds, memory and energy-delay product for each graph."""
     w = lambda c: F.rank().over(W.partitionBy("graph").orderBy(c))

@@ -13,6 +13,8 @@ from pyspark.sql import functions as F
 from sparkmatch.functions.ties import portable_hash
 from sparkmatch.storage import durable
 
+SKETCH_ERROR = 0.02
+
 
 def _ranged(df: DataFrame, order: list) -> DataFrame:
     n = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
@@ -73,6 +75,11 @@ def ghosts(arcs: DataFrame) -> DataFrame:
     return arcs.filter("src_part <> dst_part").groupBy(F.col("src_part").alias("part"), F.col("dst").alias("ghost_vid"), F.col("dst_part").alias("ghost_part")).agg(F.count(F.lit(1)).alias("incidences"))
 
 
+def ghost_estimate(arcs: DataFrame, error: float = SKETCH_ERROR) -> DataFrame:
+    """(part, estimate): the number of ghosts of each owner by a sketch, without a shuffle of the cross arcs."""
+    return arcs.filter("src_part <> dst_part").groupBy(F.col("src_part").alias("part")).agg(F.approx_count_distinct("dst", error).alias("estimate"))
+
+
 def process_graph(arcs: DataFrame) -> DataFrame:
     """(a, b, n_cross, n_ghost), a < b: cross edges and ghosts (of both sides) shared by two owners."""
     lo, hi = F.least("part", "ghost_part").alias("a"), F.greatest("part", "ghost_part").alias("b")

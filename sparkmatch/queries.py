@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from sparkmatch.experiments import PRINTED, PRINTED_BEST, printed_bench, printed_energy
+from sparkmatch.experiments import PRINTED, PRINTED_BEST, modelled_transports, printed_bench, printed_energy
 from sparkmatch.functions.ties import tie_value
 from sparkmatch.operators import canonical as C
 from sparkmatch.operators import dominant as D
@@ -328,6 +328,15 @@ def owner_balanced(spark, sf):
     return P.owner_balanced(C.vertices(WORKLOADS["trade"](spark, sf)), OWNERS)
 
 
+@query(f"SELECT part, count(*) AS n_ghost, true AS close FROM {S.ghosts('handoff')} GROUP BY part")
+def ghost_estimate_handoff(spark, sf):
+    """Ghosts per owner by a sketch of fixed size, beside the exact number: close means within five standard errors."""
+    _, _, a = _owned(spark, sf, "handoff")
+    exact = P.ghosts(a).groupBy("part").agg(F.count(F.lit(1)).alias("n_ghost"))
+    near = F.abs(F.col("estimate") - F.col("n_ghost")) <= 5 * P.SKETCH_ERROR * F.col("n_ghost") + 1
+    return exact.join(P.ghost_estimate(a), "part").select("part", "n_ghost", near.alias("close"))
+
+
 @query(f"SELECT part, ghost_vid, ghost_part, incidences FROM {S.ghosts('handoff')}")
 def ghosts_handoff(spark, sf):
     return P.ghosts(_owned(spark, sf, "handoff")[2])
@@ -546,6 +555,12 @@ def memory_model(spark, sf):
     return M.memory_model(a, protocol.run_supersteps(a, OWNERS, "p2p").messages, OWNERS)
 
 
+@query()
+def transport_model(spark, sf):
+    """Network times modelled from the messages of the protocol: how the best transport depends on the input and the owners."""
+    return modelled_transports(spark, sf, (("rgg", 16), ("sbm", 4), ("sbm", 64)))
+
+
 # -- user surface -----------------------------------------------------------------------------
 @query(f"SELECT src, dst, w, CAST(k AS INTEGER) AS k FROM (SELECT *, row_number() OVER (PARTITION BY src ORDER BY w DESC, dst DESC) AS k FROM {S.arcs('handoff')}) WHERE k <= 3")
 def topk_edges_per_vertex(spark, sf):
@@ -681,7 +696,18 @@ def session_edges(spark, sf):
     return a.select("user_id", "n", "c", epoch_seconds("start").alias("start_s"))
 
 
-# -- synthetic families (no tables: checked by properties) ------------------------------------
+# -- synthetic families (no tables; those drawn by hashes are checked by properties) -----------
+def _grid_sql(side: int) -> str:
+    cells, last = f"SELECT range AS u FROM range({side * side})", side - 1
+    source = f"(SELECT u, u + 1 AS v, CAST(1 AS BIGINT) AS w FROM ({cells}) WHERE u % {side} < {last} UNION ALL SELECT u, u + {side}, 1 FROM ({cells}) WHERE u < {last * side})"
+    return f"WITH {S.rounds(source, 'edge_hash_portable')} SELECT u, v, w, CAST(round AS INTEGER) AS round FROM rc WHERE m"
+
+
+@query(_grid_sql(64))
+def match_grid_portable(spark, sf):
+    return D.dominant_matching(G.grid(spark, 64, 64), "edge_hash_portable")
+
+
 for _short, _make in {
     "grid": lambda spark: G.grid(spark, 64, 64), "rmat": lambda spark: G.rmat(spark, 10, seed=42), "rgg": lambda spark: G.rgg(spark, 4096),
     "sbm": lambda spark: G.sbm(spark, 2000, 20), "banded": lambda spark: G.banded(spark, 4096, 32, shuffle_ids=True),

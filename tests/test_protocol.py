@@ -1,4 +1,5 @@
 import pytest
+from pyspark.sql import functions as F
 
 from sparkmatch.operators import canonical as C
 from sparkmatch.operators import dominant as D
@@ -87,6 +88,33 @@ def test_process_graph_numbers(spark):
     assert g["total"] == e.count() + a.filter("src_part < dst_part").count()
 
 
+def test_transport_model(spark):
+    log = [(0, 0, 1)] * 10 + [(0, 1, 0)] * 2 + [(1, 2, 1)] * 3
+    messages = spark.createDataFrame(log, "step int, src_part int, dst_part int")
+    degrees = spark.createDataFrame([(0, 1), (1, 2), (2, 1)], "part int, deg long")
+    got = {r["variant"]: r for r in M.transport_model(messages, degrees, latency=1.0, put=0.5, byte=0.0).collect()}
+    assert got["p2p"]["seconds"] == 15  # owner 1 handles all messages
+    assert got["one_sided"]["seconds"] == max(5 + 2, 1 + 3) + max(1.5 + 2, 0 + 3)
+    assert got["nbr_coll"]["seconds"] == 2 * 2 * 2 and got["nbr_coll"]["widest"] == 2
+    assert {r["seconds"] for r in M.transport_model(messages.limit(0), degrees).collect()} == {0.0}
+
+
+def test_modelled_transports_follow_the_process_graph(spark, sf):
+    """Few neighbours favour the collective; a complete process graph with little to send favours single messages."""
+    from sparkmatch.experiments import modelled_transports
+
+    t = {(r["graph"], r["variant"]): r["seconds"] for r in modelled_transports(spark, sf, (("rgg", 8), ("sbm", 64))).collect()}
+    assert t["rgg", "nbr_coll"] < t["rgg", "p2p"] and t["rgg", "one_sided"] < t["rgg", "p2p"]
+    assert t["sbm", "p2p"] < t["sbm", "nbr_coll"]
+
+
+def test_ghost_estimate(handoff):
+    _, _, a = handoff
+    exact = {r["part"]: r["n"] for r in P.ghosts(a).groupBy("part").agg(F.count("*").alias("n")).collect()}
+    got = {r["part"]: r["estimate"] for r in P.ghost_estimate(a).collect()}
+    assert got.keys() == exact.keys() and all(abs(got[k] - n) <= 1 + 0.1 * n for k, n in exact.items())
+
+
 def test_bfs_and_components_through_every_transport(spark, handoff):
     e, own, a = handoff
     near = {}
