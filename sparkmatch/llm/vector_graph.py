@@ -1,5 +1,6 @@
 """Embedding near-dedup on a robust-pruned flat graph.
 
+Equal vectors collapse to one with a weight first, so a group of copies costs one vertex whatever its size.
 1. Centres are fitted on a bounded sample (``SAMPLE_PER_CENTRE`` vectors a centre, ``MAX_CENTRES``
    centres); every vector joins its ``OVERLAP`` nearest clusters, so clusters overlap. A cluster
    above ``SHARD`` members is dealt into blocks by hash and each pair of blocks is a shard, so no
@@ -130,7 +131,7 @@ def _unit(table_column) -> np.ndarray:
 
 
 def _members(good: DataFrame, overlap: int) -> DataFrame:
-    """(uid, v, size, clusters): clusters sorted; cluster numbers are per vector length."""
+    """(uid, v, weight, size, clusters): clusters sorted; cluster numbers are per vector length."""
     import pyarrow as pa
 
     centres = {}
@@ -160,9 +161,9 @@ def _members(good: DataFrame, overlap: int) -> DataFrame:
                 k = min(overlap, s.shape[1])
                 for i, c in zip(at, np.sort(np.argpartition(-s, k - 1, axis=1)[:, :k], axis=1).tolist()):
                     clusters[i] = c
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(out, pa.int32()), pa.array(clusters, pa.list_(pa.int32()))], ["uid", "v", "size", "clusters"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(out, pa.int32()), pa.array(clusters, pa.list_(pa.int32()))], ["uid", "v", "weight", "size", "clusters"])
 
-    return good.select("uid", "v").mapInArrow(run, "uid bigint, v array<double>, size int, clusters array<int>")
+    return good.select("uid", "v", "weight").mapInArrow(run, "uid bigint, v array<double>, weight bigint, size int, clusters array<int>")
 
 
 def _shards(members: DataFrame) -> DataFrame:
@@ -172,7 +173,7 @@ def _shards(members: DataFrame) -> DataFrame:
     dealt = rows.join(blocks, ["size", "cluster"]).withColumn("block", F.pmod(F.xxhash64("uid", "cluster"), F.col("m")).cast("int"))
     other = F.explode(F.sequence(F.lit(0), (F.col("m") - 1).cast("int")))
     return dealt.withColumn("other", other).select(
-        "uid", "v", "clusters", "block", F.struct("size", "cluster", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j")).alias("shard"))
+        "uid", "v", "weight", "clusters", "block", F.struct("size", "cluster", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j")).alias("shard"))
 
 
 def build_graph(shards: DataFrame) -> DataFrame:
@@ -189,7 +190,7 @@ def build_graph(shards: DataFrame) -> DataFrame:
 
 
 def _search(shards: DataFrame, threshold: float) -> DataFrame:
-    """(uid, n, root): links owned by the shard, and the smallest linked member to hook to."""
+    """(uid, n, root): links owned by the shard (a linked vector counts with its weight), and the smallest linked member to hook to."""
     import pyarrow as pa
 
     from sparkmatch.llm.golay_simhash import forest
@@ -217,7 +218,9 @@ def _search(shards: DataFrame, threshold: float) -> DataFrame:
         for lo in range(0, len(a), 200_000):
             part = slice(lo, lo + 200_000)
             mine[part] &= _first_common(clusters[a[part]], clusters[b[part]]) == shard["cluster"]
-        count = np.bincount(a[mine], minlength=n) + np.bincount(b[mine], minlength=n)
+        weight, count = table.column("weight").to_numpy(), np.zeros(n, np.int64)
+        np.add.at(count, a[mine], weight[b[mine]])
+        np.add.at(count, b[mine], weight[a[mine]])
         place = np.empty(n, np.int64)
         place[order] = np.arange(n)
         label = forest(place[a], place[b], np.arange(n))
@@ -226,13 +229,12 @@ def _search(shards: DataFrame, threshold: float) -> DataFrame:
     return shards.groupBy("shard").applyInArrow(run, "uid bigint, n bigint, root bigint")
 
 
-def audit(base: DataFrame, counts: DataFrame, threshold: float, size: int = AUDITED) -> tuple[int, int]:
-    """(links found, links there are) of at most ``size`` vectors, each compared with every row."""
+def audit(distinct: DataFrame, counts: DataFrame, threshold: float, size: int = AUDITED) -> tuple[int, int]:
+    """(links found, links there are) between different vectors, of at most ``size`` of them, each compared with every one; a link counts with the weight of its far end."""
     import pyarrow as pa
 
-    good = base.filter("v is not null")
-    counted = good.join(counts, "uid", "left").select("uid", "v", F.coalesce("n_links", F.lit(0)).alias("n"))
-    picked = hash_sample(counted, F.xxhash64(F.lit(3), "uid"), ["uid", "v", "n"], size).collect()
+    counted = distinct.join(counts, "uid", "left").select("uid", "v", "weight", F.coalesce("n_links", F.lit(0)).alias("n"))
+    picked = hash_sample(counted, F.xxhash64(F.lit(3), "uid"), ["uid", "v", "weight", "n"], size).collect()
     by_size: dict[int, tuple] = {}
     for r in picked:
         by_size.setdefault(len(r["v"]), []).append(r)
@@ -244,16 +246,18 @@ def audit(base: DataFrame, counts: DataFrame, threshold: float, size: int = AUDI
 
     def run(batches):
         for batch in batches:
-            values = batch.column(1).to_pylist()
+            values, weight = batch.column(1).to_pylist(), batch.column(2).to_numpy()
             for k, (uid, m) in tests.items():
                 at = [i for i, v in enumerate(values) if len(v) == k]
                 for lo in range(0, len(at), 4096):
                     x = np.array([values[i] for i in at[lo : lo + 4096]])
                     x /= np.abs(x).max(axis=1, keepdims=True)
                     x /= np.linalg.norm(x, axis=1, keepdims=True)
-                    yield pa.RecordBatch.from_arrays([pa.array(uid), pa.array((x @ m.T >= threshold).sum(axis=0))], ["uid", "n"])
+                    yield pa.RecordBatch.from_arrays([pa.array(uid), pa.array(weight[at[lo : lo + 4096]] @ (x @ m.T >= threshold))], ["uid", "n"])
 
-    there = {r["uid"]: r["n"] - 1 for r in good.select("uid", "v").mapInArrow(run, "uid bigint, n bigint").groupBy("uid").agg(F.sum("n").alias("n")).collect()}
+    own = {r["uid"]: r["weight"] for r in picked}
+    met = distinct.select("uid", "v", "weight").mapInArrow(run, "uid bigint, n bigint").groupBy("uid").agg(F.sum("n").alias("n")).collect()
+    there = {r["uid"]: r["n"] - own[r["uid"]] for r in met}
     return sum(min(r["n"], there[r["uid"]]) for r in picked), sum(there.values())
 
 
@@ -261,23 +265,26 @@ def near_vectors(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "
     """(vec_id, n_links, component_id, kept): a row for each row of ``vectors``."""
     base = durable(_prepared(vectors, id_col, vector_col))
     good = base.filter("v is not null")
+    distinct = durable(good.groupBy("v").agg(F.min("uid").alias("uid"), F.count(F.lit(1)).alias("weight")))
     while True:
-        members = durable(_members(good, overlap))
+        members = durable(_members(distinct, overlap))
         shards = durable(_shards(members))
         graph = durable(build_graph(shards))
         found = durable(_search(shards.join(graph, "uid"), threshold))
-        counts = found.groupBy("uid").agg(F.sum("n").alias("n_links"))
-        hit, there = audit(base, counts, threshold)
+        counts = durable(found.groupBy("uid").agg(F.sum("n").alias("n_links")))
+        hit, there = audit(distinct, counts, threshold)
         if hit >= RECALL * there or overlap >= 4 * OVERLAP:
             break
         overlap *= 2
-        for df in (members, shards, graph, found):
+        for df in (members, shards, graph, found, counts):
             release(df)
     labels = components(found.filter("uid <> root").select(F.col("root").alias("u"), F.col("uid").alias("v")))
-    named = durable(
-        base.select("uid", "vid").join(counts, "uid", "left").join(labels.withColumnRenamed("vid", "luid"), F.col("uid") == F.col("luid"), "left")
-        .select("uid", "vid", F.coalesce("n_links", F.lit(0)).alias("n_links"), F.coalesce("label", "uid").alias("label")))
-    lowest = named.groupBy("label").agg(F.min("vid").alias("component_id"))
+    classes = durable(
+        distinct.join(counts, "uid", "left").join(labels, F.col("uid") == F.col("vid"), "left")
+        .select("v", (F.coalesce("n_links", F.lit(0)) + F.col("weight") - 1).alias("n_links"), F.coalesce("label", "uid").alias("label")))
+    alone = base.filter("v is null").select("vid", F.lit(0).cast("long").alias("n_links"), F.col("uid").alias("label"))
+    named = durable(good.join(classes, "v").select("vid", "n_links", "label").union(alone))
+    lowest = durable(named.groupBy("label").agg(F.min("vid").alias("component_id")))
     return named.join(lowest, "label").select(
         F.col("vid").alias("vec_id"), "n_links", "component_id", F.col("vid").eqNullSafe(F.col("component_id")).alias("kept"))
 

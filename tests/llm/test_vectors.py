@@ -51,6 +51,12 @@ def test_groups_and_hot_cluster(spark):
     assert run(spark, rows) == exact(rows)
 
 
+def test_copies_collapse(spark):
+    some = clumps(3, 5, 60, seed=9)
+    rows = list(enumerate(some + some[:1] * 900 + some[40:42] * 3 + [[-0.0, *some[50][1:]], [0.0, *some[50][1:]]]))
+    assert run(spark, rows) == exact(rows)
+
+
 def test_odd_vectors(spark):
     a, nan, inf = [1.0, 0.0, 0.0], float("nan"), float("inf")
     rows = [(0, a), (1, a), (2, None), (3, []), (4, [0.0] * 3), (5, [nan, 1.0, 0.0]), (6, [None, 1.0, 0.0]), (7, [inf, 0.0, 0.0]), (8, [1.0, 0.0]), (9, [2.0, 0.0]), (None, [0.0, 1.0, 0.0]), (1, a), (12, [1e-30, 0.0, 0.0])]
