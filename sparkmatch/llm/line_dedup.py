@@ -9,8 +9,12 @@ hash, and all but the first in (id, text hash, line) order are deleted. Overlapp
 windows make up the maximal repeated run. No pairs are formed: every step is a ``min``/``max``
 aggregate with map-side combine or an equi-join with a unique side.
 
+With ``long_words`` a run of fewer than ``run`` lines is judged by its size: it is a window as well
+if it holds so many words, or ``LONG_BYTES`` bytes for scripts without spaces. Documents of fewer
+than ``run`` lines then take part too, and later copies of such runs are deleted in the same way.
+
 Cases: a null text stays null (0 lines); an empty text is one empty line; a document with fewer
-than ``run`` lines is kept; rows with equal id and text count as one document and get one
+than ``run`` lines is kept (without ``long_words``); rows with equal id and text count as one document and get one
 decision; a null id is an id of its own that sorts first; an empty table gives an empty one.
 """
 
@@ -22,6 +26,7 @@ from pyspark.sql import functions as F
 from sparkmatch.storage import durable
 
 RUN, GRAM = 3, 2
+LONG_WORDS, LONG_BYTES = 50, 400
 
 
 def _lines(text: Column) -> Column:
@@ -69,16 +74,43 @@ def repeated_windows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     return matched.join(first, ["c1", "c2"]).filter(begin > F.col("lo")).select("id", "th", "start")
 
 
-def line_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", run: int = RUN, gram: int = GRAM) -> DataFrame:
-    """The rows of ``docs`` as (row struct, text without later repeated runs, n_lines, n_removed)."""
-    gone = (
-        repeated_windows(docs, id_col, text_col, run, gram)
-        .groupBy(F.col("id").alias("gid"), F.col("th").alias("gth"))
-        .agg(F.collect_list("start").alias("starts"))
+def repeated_long_runs(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", run: int = RUN, words: int = LONG_WORDS, size: int = LONG_BYTES) -> DataFrame:
+    """(id, text_hash, start, len) of each run of fewer than ``run`` lines with ``words`` words or ``size`` bytes that occurs earlier as well."""
+    base = docs.select(F.col(id_col).alias("id"), F.xxhash64(text_col).alias("th"), _lines(F.col(text_col)).alias("ls")).filter("ls IS NOT NULL")
+    measured = base.select(
+        "id", "th", F.size("ls").alias("n"),
+        F.transform("ls", lambda x: F.regexp_count(x, F.lit("[^ \\t\\r]+"))).alias("w"),
+        F.transform("ls", lambda x: F.octet_length(x)).alias("b"),
+        F.transform("ls", lambda x: F.xxhash64(x)).alias("h"),
+        F.transform("ls", lambda x: F.xxhash64(F.lit(7), x)).alias("g"),
     )
+
+    def runs(k: int) -> Column:
+        def total(column: str, i: Column) -> Column:
+            return sum((F.get(F.col(column), i + j) for j in range(1, k)), F.get(F.col(column), i))
+
+        starts = F.filter(F.sequence(F.lit(0), F.col("n") - k), lambda i: (total("w", i) >= words) | (total("b", i) + (k - 1) >= size))
+        return F.when(F.col("n") >= k, F.transform(starts, lambda i: F.struct(i.alias("start"), F.lit(k).alias("len")))).otherwise(F.array().cast("array<struct<start:int,len:int>>"))
+
+    windows = durable(measured.select("id", "th", "h", "g", F.explode(F.concat(*(runs(k) for k in range(1, run)))).alias("r")).select(
+        "id", "th", "r.start", "r.len",
+        F.xxhash64(F.col("r.len"), F.slice("h", F.col("r.start") + 1, F.col("r.len"))).alias("c1"),
+        F.xxhash64(F.lit(3), F.slice("g", F.col("r.start") + 1, F.col("r.len"))).alias("c2"),
+    ))
+    begin = F.struct("id", "th", "start")
+    first = windows.groupBy("c1", "c2").agg(F.min(begin).alias("lo"), F.max(begin).alias("hi")).filter("lo < hi").select("c1", "c2", "lo")
+    return windows.join(first, ["c1", "c2"]).filter(begin > F.col("lo")).select("id", "th", "start", "len")
+
+
+def line_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", run: int = RUN, gram: int = GRAM, long_words: int | None = None) -> DataFrame:
+    """The rows of ``docs`` as (row struct, text without later repeated runs, n_lines, n_removed)."""
+    found = repeated_windows(docs, id_col, text_col, run, gram).withColumn("len", F.lit(run))
+    if long_words is not None and run > 1:
+        found = found.unionByName(repeated_long_runs(docs, id_col, text_col, run, long_words))
+    gone = found.groupBy(F.col("id").alias("gid"), F.col("th").alias("gth")).agg(F.collect_list(F.struct("start", "len")).alias("starts"))
     here = docs.select(F.struct("*").alias("row"), F.col(id_col).alias("id"), F.col(text_col).alias("body"), F.xxhash64(text_col).alias("th"))
     joined = here.join(gone, F.col("id").eqNullSafe(F.col("gid")) & (F.col("th") == F.col("gth")), "left")
-    covered = F.array_distinct(F.flatten(F.transform("starts", lambda s: F.sequence(s, s + (run - 1)))))
+    covered = F.array_distinct(F.flatten(F.transform("starts", lambda s: F.sequence(s["start"], s["start"] + s["len"] - 1))))
     n = F.when(F.col("body").isNull(), 0).otherwise(F.size(_lines(F.col("body"))))
     kept = F.array_except(F.sequence(F.lit(0), n - 1), F.col("covered"))
     lines = _lines(F.col("body"))
@@ -103,3 +135,12 @@ SELECT d.doc_id, CAST(coalesce(len(d.ls), 0) AS INTEGER) AS n_lines,
        CASE WHEN d.text IS NULL THEN NULL ELSE md5(coalesce(k.kept, '')) END AS kept_md5
 FROM d LEFT JOIN k ON d.doc_id = k.doc_id
 """
+
+LONG_ORACLE_SQL = ORACLE_SQL.replace("w AS (SELECT doc_id, s,", "w3 AS (SELECT doc_id, s,", 1).replace(
+    "r AS (SELECT doc_id, s, row_number() OVER (PARTITION BY body ORDER BY doc_id, s) AS k FROM w),",
+    f"""ww AS (SELECT doc_id, s, k, array_to_string(list_slice(ls, s + 1, s + k), chr(10)) AS body
+      FROM (SELECT doc_id, ls, k, unnest(range(0, len(ls) - k + 1)) AS s FROM d, (SELECT unnest(range(1, {RUN})) AS k) WHERE len(ls) >= k)),
+w AS (SELECT doc_id, s, CAST({RUN} AS BIGINT) AS n, body FROM w3
+      UNION ALL SELECT doc_id, s, k, body FROM ww WHERE len(regexp_extract_all(body, '[^ \\t\\r\\n]+')) >= {LONG_WORDS} OR strlen(body) >= {LONG_BYTES}),
+r AS (SELECT doc_id, s, n, row_number() OVER (PARTITION BY n, body ORDER BY doc_id, s) AS k FROM w),""", 1).replace(
+    f"s + unnest(range(0, {RUN})) AS i FROM r", "s + unnest(range(0, n)) AS i FROM r", 1)

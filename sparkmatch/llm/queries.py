@@ -44,6 +44,12 @@ def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return done.select("row.doc_id", F.col("n_lines").cast("int"), F.col("n_removed").cast("int"), F.md5(F.col("text").cast("binary")).alias("kept_md5"))
 
 
+def op6_long_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """As op6_line_dedup, and later copies of one or two lines that are long by themselves."""
+    done = line_dedup.line_dedup(load_table(spark, sf_dir, "documents").select("doc_id", "text"), long_words=line_dedup.LONG_WORDS)
+    return done.select("row.doc_id", F.col("n_lines").cast("int"), F.col("n_removed").cast("int"), F.md5(F.col("text").cast("binary")).alias("kept_md5"))
+
+
 def op7_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
     pages = load_table(spark, sf_dir, "pages").select("page_id", "url")
     return url_rules.match_urls(pages, url_rules.rules_frame(spark)).select("row.page_id", "host", "path", "rule", "verdict")
@@ -64,10 +70,10 @@ def op10_vector_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (
-    op1_simhash_near_dedup, op2_license_scan, op3_bpe_round_trip, op4_transport_streams, op5_suffix_array_dedup, op6_line_dedup, op7_url_filters,
+    op1_simhash_near_dedup, op2_license_scan, op3_bpe_round_trip, op4_transport_streams, op5_suffix_array_dedup, op6_line_dedup, op6_long_line_dedup, op7_url_filters,
     op8_power_of_two_packing, op9_language_id, op10_vector_near_dedup,
 )}
 ORACLES = {
-    "op5_suffix_array_dedup": bwt_repeats.ORACLE_SQL, "op6_line_dedup": line_dedup.ORACLE_SQL, "op7_url_filters": url_rules.ORACLE_SQL,
+    "op5_suffix_array_dedup": bwt_repeats.ORACLE_SQL, "op6_line_dedup": line_dedup.ORACLE_SQL, "op6_long_line_dedup": line_dedup.LONG_ORACLE_SQL, "op7_url_filters": url_rules.ORACLE_SQL,
     "op10_vector_near_dedup": vector_graph.ORACLE_SQL,
 }
