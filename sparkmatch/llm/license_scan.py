@@ -1,18 +1,18 @@
 """Licence scan with a trained paragraph classifier.
 
-A paragraph (a line of the text) is the set of its word n-grams, n from 1 to 3, that occur in any
-template. A multinomial logistic regression over these sparse features, trained here in numpy on
+A paragraph (a line of the text, and a block of lines between blank lines, for wrapped notices) is
+the set of its word n-grams, n from 1 to 3, that occur in any template. A multinomial logistic regression over these sparse features, trained here in numpy on
 altered copies of the templates, names its licence family or ``unknown``. The unknown class is
 trained on fixed near-misses and on a bounded sample of paragraphs of the corpus without licence
 words (``BACKGROUND``), and calibrated on copies left out of training: a temperature makes
 probabilities match frequencies, and the acceptance level is the smallest that lets at most
 ``FALSE_RATE`` of the held-out background through. A prediction counts only if a template of the
-family confirms it: the shares of the template's n-grams and of the paragraph's licence words that
-agree must reach ``AGREE``; others are reported as unconfirmed.
+family confirms it: the share of the template's n-grams that the paragraph holds must reach
+``AGREE``; others are reported as unconfirmed. A block's hit is added if its lines have none of that family.
 
 Cases: a null or empty text has no hit; very long paragraphs are read whole; repeated rows get
-equal results; paragraphs without any licence word are unknown by construction of the features
-and the bias, and are skipped for speed after that has been checked at training time.
+equal results; a paragraph leaves unscored only if an upper bound of every family's score, from the
+trained weights of its n-grams, lies below the unknown class.
 """
 
 from __future__ import annotations
@@ -97,6 +97,8 @@ TEMPLATES: dict[str, tuple[str, ...]] = {
         "Confidential and proprietary. Unauthorized copying of this file is strictly prohibited.",
     ),
 }
+# Notices too short to confirm a family by themselves: trained on, so that they are found, and reported as unconfirmed.
+SHORT = {"proprietary": ("All rights reserved.",)}
 NEAR_MISSES = (
     "The driver showed a license at the gate.", "A licence fee is due for the radio each year.", "The apache tribe lived in the south west.",
     "The general public was free to use the library.", "Please read the terms and conditions of the hotel.", "He had no permission to enter the building.",
@@ -127,7 +129,7 @@ class Scanner:
         pool = " ".join([*NEAR_MISSES, *background]).split() or ["x"]
         texts, y = [], []
         for k, (f, ts) in enumerate(TEMPLATES.items()):
-            for t in ts:
+            for t in (*ts, *SHORT.get(f, ())):
                 texts.append(t)
                 y.append(k)
                 for _ in range(COPIES - 1):
@@ -147,8 +149,9 @@ class Scanner:
         p = self._probability(logits)[target[held] == len(self.families) - 1]
         top = np.sort(p[:, :-1].max(axis=1)) if len(p) else np.zeros(1)
         self.level = float(max(0.5, top[min(len(top) - 1, int(np.ceil(len(top) * (1 - FALSE_RATE))))]))
-        bare = self._probability(self.weights[-1][None])[0]
-        self.skip_bare = bool(bare.argmax() == len(self.families) - 1)
+        lead = self.weights[:, :-1] - self.weights[:, -1:]
+        self.gain = dict(zip(self.column, np.maximum(lead[:-1].max(axis=1), 0).tolist()))  # columns are numbered in this order
+        self.start = float(lead[-1].max())
 
     def features(self, text: str) -> np.ndarray:
         out = np.zeros(len(self.column), np.float32)
@@ -188,10 +191,26 @@ class Scanner:
 
     def paragraph(self, text: str) -> tuple[str, float, float] | None:
         """(family, probability, agreement), or None for the unknown class."""
-        if self.skip_bare and not LICENCE_WORDS.search(text):
-            return None
-        present = {g for g in grams(text) if g in self.column}
-        if not present:
+        return self.judge(self.present(text))
+
+    def present(self, text: str) -> set[str]:
+        """The n-grams of the text that are features; every word of a feature is one itself, so other words only part the runs."""
+        gain, out, one, two = self.gain, set(), None, None
+        for w in _WORDS(text.lower()):
+            if w not in gain:
+                one = two = None
+                continue
+            out.add(w)
+            if one is not None:
+                if (g := f"{one} {w}") in gain:
+                    out.add(g)
+                if two is not None and (g := f"{two} {one} {w}") in gain:
+                    out.add(g)
+            one, two = w, one
+        return out
+
+    def judge(self, present: set[str]) -> tuple[str, float, float] | None:
+        if not present or self.start + sum(map(self.gain.__getitem__, present)) < -1e-3:
             return None
         p = self._probability((self.weights[[self.column[g] for g in sorted(present)]].sum(axis=0) + self.weights[-1])[None])[0]
         k = int(p.argmax())
@@ -207,14 +226,29 @@ def fit(docs: DataFrame, text_col: str = "text", limit: int = BACKGROUND) -> Sca
     return Scanner(sorted(r["p"] for r in sample.collect() if not LICENCE_WORDS.search(r["p"])))
 
 
-HIT = T.StructType([T.StructField("paragraph", T.IntegerType()), T.StructField("family", T.StringType()), T.StructField("probability", T.DoubleType()), T.StructField("agreement", T.DoubleType()), T.StructField("confirmed", T.BooleanType())])
+def paragraphs(model: Scanner, parts: list[str]) -> list[tuple[int, int, tuple[str, float, float]]]:
+    """(first line, number of lines, hit) of the lines and of the blocks between blank lines that tell more than their lines."""
+    out, edges = [], [i for i, p in enumerate(parts) if not p.strip()]
+    for begin, end in zip([-1, *edges], [*edges, len(parts)]):
+        here = [model.present(p) for p in parts[begin + 1 : end]]
+        hits = [(begin + 1 + i, 1, hit) for i, x in enumerate(here) if (hit := model.judge(x)) is not None]
+        out += hits
+        if sum(map(bool, here)) < 2:
+            continue
+        block = model.paragraph("\n".join(parts[begin + 1 : end]))
+        if block is not None and not any(h[0] == block[0] and (h[2] >= AGREE or block[2] < AGREE) for _, _, h in hits):
+            out.append((begin + 1, end - begin - 1, block))
+    return out
+
+
+HIT = T.StructType([T.StructField("paragraph", T.IntegerType()), T.StructField("lines", T.IntegerType()), T.StructField("family", T.StringType()), T.StructField("probability", T.DoubleType()), T.StructField("agreement", T.DoubleType()), T.StructField("confirmed", T.BooleanType())])
 
 
 def scan(docs: DataFrame, model: Scanner, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, n_paragraphs, hits): every paragraph with a licence family, confirmed by a template or not."""
     import pyarrow as pa
 
-    kind = pa.list_(pa.struct([("paragraph", pa.int32()), ("family", pa.string()), ("probability", pa.float64()), ("agreement", pa.float64()), ("confirmed", pa.bool_())]))
+    kind = pa.list_(pa.struct([("paragraph", pa.int32()), ("lines", pa.int32()), ("family", pa.string()), ("probability", pa.float64()), ("agreement", pa.float64()), ("confirmed", pa.bool_())]))
 
     def run(batches):
         for big in batches:
@@ -223,10 +257,7 @@ def scan(docs: DataFrame, model: Scanner, id_col: str = "doc_id", text_col: str
                 count, hits = [], []
                 for text in batch.column(1).to_pylist():
                     parts = text.split("\n") if text else []
-                    found = []
-                    for i, p in enumerate(parts):
-                        if (hit := model.paragraph(p)) is not None:
-                            found.append({"paragraph": i, "family": hit[0], "probability": round(hit[1], 6), "agreement": round(hit[2], 6), "confirmed": hit[2] >= AGREE})
+                    found = [{"paragraph": i, "lines": n, "family": f, "probability": round(p, 6), "agreement": round(a, 6), "confirmed": a >= AGREE} for i, n, (f, p, a) in paragraphs(model, parts)]
                     count.append(len(parts))
                     hits.append(found)
                 yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(count, pa.int64()), pa.array(hits, kind)], ["doc_id", "n_paragraphs", "hits"])
