@@ -92,7 +92,7 @@ def pointer_worklist(u: np.ndarray, v: np.ndarray, rank: np.ndarray) -> tuple[np
 
 
 def exact_weight(u, v, w) -> int:
-    """Weight of a heaviest matching: by subsets of the vertices (20 at most), or of the smaller side if bipartite (12)."""
+    """Weight of a heaviest matching: by subsets of the vertices (26 at most), or of the smaller side if bipartite (12)."""
     ids = sorted({*u, *v})
     if not ids:
         return 0
@@ -130,8 +130,10 @@ def exact_weight(u, v, w) -> int:
                             new[key] = max(new.get(key, 0), total + weight)
                 best = new
             return max(best.values())
-    if len(ids) > 20:
-        raise ValueError("exact optimum: at most 20 vertices, or 12 on one side")
+    if len(ids) > 26:
+        raise ValueError("exact optimum: at most 26 vertices, or 12 on one side")
+    if len(ids) > 16:
+        return _exact_by_halves(ids, u, v, w)
     at = {x: k for k, x in enumerate(ids)}
     n, value = len(ids), [0] * (1 << len(ids))
     pair = [[0] * n for _ in range(n)]
@@ -150,6 +152,25 @@ def exact_weight(u, v, w) -> int:
     return value[-1]
 
 
+def _exact_by_halves(ids: list, u, v, w) -> int:
+    """The same by whole arrays: the values of the subsets with a next vertex follow from all those without it."""
+    at, n = {x: k for k, x in enumerate(ids)}, len(ids)
+    pair = np.zeros((n, n), np.int64)
+    for a, b, x in zip(u, v, w, strict=True):
+        if a != b:
+            pair[at[a], at[b]] = pair[at[b], at[a]] = max(x, pair[at[a], at[b]])
+    value = np.zeros(1 << (n - 1), np.int64)
+    for i in range(n - 1):
+        old, new = value[: 1 << i], value[1 << i : 2 << i]
+        new[:] = old
+        for j in range(i):
+            if pair[i, j]:
+                low, to = old.reshape(-1, 2, 1 << j), new.reshape(-1, 2, 1 << j)
+                np.maximum(to[:, 1], low[:, 0] + pair[i, j], out=to[:, 1])
+    full = (1 << (n - 1)) - 1  # of the last vertex only the whole set is asked for
+    return int(max([value[full], *(pair[n - 1, j] + value[full ^ 1 << j] for j in range(n - 1) if pair[n - 1, j])]))
+
+
 def reverse_cuthill_mckee(u: np.ndarray, v: np.ndarray, peripheral: bool = False) -> tuple[np.ndarray, np.ndarray]:
     """(ids, level order) of one connected graph: breadth first from its vertex of least (degree, id), neighbours by (degree, id); not yet reversed. ``peripheral`` moves the start to the far end while that deepens the levels."""
     ids, flat = np.unique(np.concatenate([u, v]), return_inverse=True)

@@ -27,7 +27,7 @@ def upper_bound(edges: DataFrame) -> DataFrame:
 
 
 def exact_matching(edges: DataFrame, keys: list[str] | None = None) -> DataFrame:
-    """(keys, opt): optimum of each group with at most 20 vertices, or 12 on one side if bipartite."""
+    """(keys, opt): optimum of each group with at most 26 vertices, or 12 on one side if bipartite."""
     import pyarrow as pa
 
     keys = keys or []
