@@ -35,8 +35,10 @@ def op4_transport_streams(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    done = bwt_repeats.remove_repeats(load_table(spark, sf_dir, "documents").select("doc_id", "text"), keep_text=False)
-    return done.select("row.doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256")
+    """Strings of 400 bytes are removed; ``repeated_words`` counts the words in passages of more than 50 words that repeat, which are shorter at times."""
+    docs = load_table(spark, sf_dir, "documents").select("doc_id", "text")
+    done = bwt_repeats.remove_repeats(docs, keep_text=False, counted=(bwt_repeats.WORDS,))
+    return done.select("row.doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "repeated_words")
 
 
 def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -74,6 +76,7 @@ QUERIES = {f.__name__: f for f in (
     op8_power_of_two_packing, op9_language_id, op10_vector_near_dedup,
 )}
 ORACLES = {
-    "op5_suffix_array_dedup": bwt_repeats.ORACLE_SQL, "op6_line_dedup": line_dedup.ORACLE_SQL, "op6_long_line_dedup": line_dedup.LONG_ORACLE_SQL, "op7_url_filters": url_rules.ORACLE_SQL,
+    "op5_suffix_array_dedup": f"SELECT o.*, p.repeated_words FROM ({bwt_repeats.ORACLE_SQL}) o JOIN ({bwt_repeats.PASSAGE_SQL}) p ON o.doc_id IS NOT DISTINCT FROM p.doc_id",
+    "op6_line_dedup": line_dedup.ORACLE_SQL, "op6_long_line_dedup": line_dedup.LONG_ORACLE_SQL, "op7_url_filters": url_rules.ORACLE_SQL,
     "op10_vector_near_dedup": vector_graph.ORACLE_SQL,
 }

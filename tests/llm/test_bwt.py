@@ -1,5 +1,6 @@
 import hashlib
 import random
+import re
 from collections import Counter
 
 import numpy as np
@@ -110,3 +111,93 @@ def test_sql_against_brute_force():
     con = duckdb.connect()
     con.register("documents", pa.table({"doc_id": pa.array(texts.keys(), pa.int64()), "text": pa.array(texts.values(), pa.string())}))
     assert {r[0]: r[1:] for r in con.execute(B.ORACLE_SQL).fetchall()} == slow(texts)
+
+
+def slow_words(texts, depth=51):
+    """Byte flags of the passages of ``depth`` words that occur elsewhere, and the words they cover."""
+    spans = {d: [m.span() for m in re.finditer(rb"[^ \t\n\v\f\r]+", (t or "").encode())] for d, t in texts.items()}
+    words = {d: [(texts[d] or "").encode()[a:b] for a, b in s] for d, s in spans.items()}
+    seen = Counter(tuple(w[i : i + depth]) for w in words.values() for i in range(len(w) - depth + 1))
+    out = {}
+    for d, w in words.items():
+        gone, count = bytearray(len((texts[d] or "").encode())), 0
+        hit = [False] * len(w)
+        for i in range(len(w) - depth + 1):
+            if seen[tuple(w[i : i + depth])] > 1:
+                hit[i : i + depth] = [True] * depth
+                a, b = spans[d][i][0], spans[d][i + depth - 1][1]
+                gone[a:b] = b"\1" * (b - a)
+        out[d] = gone, sum(hit)
+    return out
+
+
+def slow_bytes(texts, depth=400):
+    raws = {d: (t or "").encode() for d, t in texts.items()}
+    seen = Counter(raw[i : i + depth] for raw in raws.values() for i in range(len(raw) - depth + 1))
+    out = {}
+    for d, raw in raws.items():
+        out[d] = bytearray(len(raw))
+        for i in range(len(raw) - depth + 1):
+            if seen[raw[i : i + depth]] > 1:
+                out[d][i : i + depth] = b"\1" * depth
+    return out
+
+
+def slow_kept(texts):
+    """The texts without strings of 400 bytes and passages of 51 words that repeat."""
+    by_bytes, by_words = slow_bytes(texts), slow_words(texts)
+    return {
+        d: None if t is None else bytes(c for c, x, y in zip(t.encode(), by_bytes[d], by_words[d][0]) if not x and not y).decode("utf-8", "ignore")
+        for d, t in texts.items()}
+
+
+def test_words_and_bytes_against_brute_force(spark):
+    texts = passages(5)
+    rng = random.Random(6)
+    text = lambda n: " ".join("".join(rng.choice("aeioué") for _ in range(rng.randint(1, 5))) for _ in range(n))
+    short = text(51)
+    texts |= {50: text(9) + " " + short + " " + text(20), 51: short, 52: "\t" + short + "\n", 53: " ".join(short.split()[1:]), 54: "w " * 51, 55: "w " * 51, 56: "v " * 52, 57: " \n\t", 58: short.replace(" ", " \v ")}
+    docs = make_docs(spark, texts).selectExpr("*", "1 as id", "2 as unit", "3 as spans")
+    want, words = slow_kept(texts), slow_words(texts)
+    assert words[51][1] == 51 and words[53][1] == 0 and words[56][1] == 52 and words[58][1] == 51
+    for hot in (4096, 2):
+        got = {r["row"]["doc_id"]: r["text"] for r in B.remove_repeats(docs, units=(B.BYTES, B.WORDS), hot_contexts=hot).collect()}
+        assert got == want
+    told = {r["row"]["doc_id"]: ((r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"]), r["repeated_words"]) for r in B.remove_repeats(docs, counted=(B.WORDS,)).collect()}
+    assert {d: t for d, (t, _) in told.items()} == slow(texts) and {d: n for d, (_, n) in told.items()} == {d: n for d, (_, n) in words.items()}
+
+
+def test_words_of_blocks(monkeypatch):
+    raw = ("ab  cdeé\n\tf " * 60 + "x" * 300 + " y").encode()
+    want = B.words_of(raw)
+    monkeypatch.setattr(B, "BLOCK", 64)
+    got = B.words_of(raw)
+    assert [raw[a:b] for a, b in zip(*got[:2])] == raw.split()
+    assert np.array_equal(got[0], want[0]) and np.array_equal(got[2][:-2], want[2][:-2]) and len(set(got[2].tolist())) == len(set(raw.split()))
+
+
+def test_intervals_find_most_windows():
+    """The merged transform alone flags repeated windows only, and most of them where a passage is long."""
+    rng = np.random.default_rng(8)
+    unit = B.Unit("bytes", 60, 20, 4, 3, False)
+    shared = rng.integers(97, 101, 700).astype(np.uint8)
+    texts = [np.concatenate([rng.integers(97, 101, 90).astype(np.uint8), shared[a:], rng.integers(97, 101, 40).astype(np.uint8)]) for a in (0, 0, 100, 300)] + [np.full(300, 97, np.uint8)]
+    windows, weight = np.array([len(t) - 59 for t in texts]), np.array([1] * 5)
+    seen = Counter(bytes(t[i : i + 60]) for t in texts for i in range(len(t) - 59))
+    want = np.concatenate([[seen[bytes(t[i : i + 60])] > 1 for i in range(len(t) - 59)] for t in texts])
+    begins = np.concatenate([[0], np.cumsum([len(t) for t in texts])[:-1]])
+    flags = B.interval_windows(np.concatenate(texts), begins, windows, weight, unit, 90)
+    inner = np.concatenate([flags[b : b + n] for b, n in zip(begins, windows)])
+    assert not (inner & ~want).any() and (inner & want).sum() > 0.9 * want.sum()
+    assert np.array_equal(B.repeated_windows(texts, windows, weight, np.zeros(5, np.int64), unit), want)
+    assert B.repeated_windows(texts[:1], windows[:1], np.array([2]), np.zeros(1, np.int64), unit).all()
+
+
+def test_passage_sql_against_brute_force():
+    import duckdb
+    import pyarrow as pa
+
+    texts = passages(2) | {60: "w " * 52}
+    con = duckdb.connect()
+    con.register("documents", pa.table({"doc_id": pa.array(texts.keys(), pa.int64()), "text": pa.array(texts.values(), pa.string())}))
+    assert dict(con.execute(B.PASSAGE_SQL).fetchall()) == {d: n for d, (_, n) in slow_words(texts).items()}

@@ -3,7 +3,7 @@ from sparkmatch.llm import language_id, packing
 from sparkmatch.storage import durable
 from tests.llm.helpers import make_docs
 from tests.llm.test_bpe_packing import check_pieces, reference
-from tests.llm.test_bwt import slow as slow_repeats
+from tests.llm.test_bwt import slow_kept
 from tests.llm.test_native import slow_lines
 from tests.llm.test_simhash import brute_components, slow_fingerprint
 
@@ -31,10 +31,8 @@ def test_stages_against_brute_force(spark, sf):
     labels = brute_components([slow_fingerprint(texts[i]) for i in ids])
     texts = {d: texts[d] for k, d in enumerate(ids) if labels[k] == k}
     assert held(3) == texts
-    want = slow_repeats(texts)
     got = held(4)
-    assert set(got) == set(want)
-    assert all(len(got[d].encode()) <= n - gone and (gone or got[d] == texts[d]) for d, (n, gone, _, _) in want.items())
+    assert got == slow_kept(texts)
     check_pieces(inputs[5].collect(), dict(zip(got, reference(list(got.values())))))
     assert C.run(spark, sf).count() == inputs[5].count()
 
