@@ -44,8 +44,8 @@ def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
 
 
 def remove_repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Remove every byte of strings of 400 bytes that occur more than once."""
-    return _columns(bwt_repeats.remove_repeats(docs.select(COLUMNS)))
+    """Remove every passage of more than 50 words, and every string of 400 bytes, that occurs more than once."""
+    return _columns(bwt_repeats.remove_repeats(docs.select(COLUMNS), units=(bwt_repeats.BYTES, bwt_repeats.WORDS)))
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
