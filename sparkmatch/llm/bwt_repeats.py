@@ -20,7 +20,7 @@ of them make a string that may not occur twice.
 3. *Edges.* A repeat seldom begins and ends at a phrase. Windows that no interval covers, of an
    anchor that has any, are compared by two 64-bit hashes inside the bin. This is exact, as all
    windows that could be equal lie in one bin.
-4. *Removal.* Units covered by repeated windows leave their documents.
+4. *Removal.* Units covered by repeated windows leave their documents; between two words that leave, so does the space.
 
 An anchor with more than ``hot_contexts`` different contexts is cut into pieces of ``PIECE``
 windows, dealt by what all windows of a piece have in common, and equal pieces collapse again.

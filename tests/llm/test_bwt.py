@@ -125,7 +125,9 @@ def slow_words(texts, depth=51):
         for i in range(len(w) - depth + 1):
             if seen[tuple(w[i : i + depth])] > 1:
                 hit[i : i + depth] = [True] * depth
-                a, b = spans[d][i][0], spans[d][i + depth - 1][1]
+        for i in range(len(w)):  # the words that are covered, and the space between two of them
+            if hit[i]:
+                a, b = spans[d][i][0], spans[d][i + 1][0] if i + 1 < len(w) and hit[i + 1] else spans[d][i][1]
                 gone[a:b] = b"\1" * (b - a)
         out[d] = gone, sum(hit)
     return out
