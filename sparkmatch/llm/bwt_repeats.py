@@ -47,7 +47,7 @@ from sparkmatch.plans.iterate import checkpoint_counted
 from sparkmatch.storage import durable, release
 
 DEPTH, GRAM, DEPTH_WORDS = 400, 128, 51
-BIN_UNITS, SHARD_SYMBOLS, MAX_PASSES, HOT_CONTEXTS, PIECE, ROWS_PER_FILE = 800_000, 20_000, 128, 4096, 8, 250_000
+BIN_BYTES, SHARD_SYMBOLS, MAX_PASSES, HOT_CONTEXTS, PIECE, ROWS_PER_FILE = 800_000, 20_000, 128, 4096, 8, 250_000
 BLOCK = 1 << 19  # units of a document that are hashed at a time
 _M = (1 << 64) - 1
 SPACE = np.zeros(256, bool)
@@ -65,9 +65,13 @@ class Unit:
     reach: int
     wide: bool  # a unit is a 64-bit name instead of a byte
 
+    @property
+    def width(self) -> int:
+        return 8 if self.wide else 1
+
 
 BYTES = Unit("bytes", DEPTH, GRAM, 8, 16, False)
-WORDS = Unit("words", DEPTH_WORDS, 16, 1, 2, True)
+WORDS = Unit("words", DEPTH_WORDS, 16, 1, 3, True)
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -135,6 +139,14 @@ def units_of(raw: bytes, unit: Unit) -> np.ndarray:
     return words_of(raw)[2] if unit.wide else np.frombuffer(raw, np.uint8)
 
 
+def units_of_all(raws: list[bytes], unit: Unit) -> list[np.ndarray]:
+    if not unit.wide:
+        return [np.frombuffer(r, np.uint8) for r in raws]
+    begin, _, names = words_of(b" ".join(raws))
+    size = np.fromiter(map(len, raws), np.int64, len(raws)) + 1
+    return np.split(names, np.searchsorted(begin, np.cumsum(size)[:-1]))
+
+
 def _lowest(key: np.ndarray, span: int) -> np.ndarray:
     """The minimum of every ``span`` consecutive values."""
     blocks = -(-len(key) // span)
@@ -168,6 +180,46 @@ def anchored_runs(data: np.ndarray, depth: int = DEPTH, gram: int = GRAM) -> lis
     return out
 
 
+def runs_of_all(texts: list[np.ndarray], unit: Unit) -> list[tuple[np.ndarray, ...]]:
+    """As ``anchored_runs``, for many texts side by side, with the number of the text in front."""
+    out, here, size = [], [], 0
+    for i, data in enumerate(texts):
+        if len(data) > BLOCK:
+            out += [(np.full(len(p[0]), i), *p) for p in anchored_runs(data, unit.depth, unit.gram)]
+        elif len(data) >= unit.depth:
+            if size + len(data) > BLOCK:
+                out.append(_runs_side_by_side(texts, here, unit))
+                here, size = [], 0
+            here.append(i)
+            size += len(data)
+    if here:
+        out.append(_runs_side_by_side(texts, here, unit))
+    return out
+
+
+def _runs_side_by_side(texts: list[np.ndarray], here: list[int], unit: Unit) -> tuple[np.ndarray, ...]:
+    flat, which = np.concatenate([texts[i] for i in here]), np.array(here)
+    size = np.array([len(texts[i]) for i in here])
+    begins = np.cumsum(size) - size
+    one, two = Rolling(flat, 1), Rolling(flat, 2)
+    grams = one.all_of(unit.gram)
+    low = np.uint64((1 << 20) - 1)
+    best = _lowest((grams & ~low) | np.arange(len(grams), dtype=np.uint64), unit.depth - unit.gram + 1)
+    for b in (begins + size)[:-1]:  # windows that would reach into the next text
+        best[b - unit.depth + 1 : b] = np.uint64(_M)
+    first = np.concatenate([[0], np.flatnonzero(best[1:] != best[:-1]) + 1])
+    stop = np.append(first[1:], len(best))
+    inside = best[first] != np.uint64(_M)
+    first, stop = first[inside], stop[inside]
+    at = (best[first] & low).astype(np.int64)
+    count, offset = stop - first, at - first
+    tag = _mix((count * 1024 + offset).astype(np.uint64))
+    c1 = one.some(first, stop - 1 + unit.depth) ^ tag
+    c2 = two.some(first, stop - 1 + unit.depth) + tag
+    text = np.searchsorted(begins, first, side="right") - 1
+    return which[text], grams[at], c1, c2, first - begins[text], count, offset
+
+
 @dataclass
 class Transform:
     """A multi-string transform: per sorted suffix the symbol before it (0: none), its place in the input and, for whole strings, their owner."""
@@ -283,14 +335,14 @@ def repeated(strings: np.ndarray, weight: np.ndarray, shard: int = SHARD_SYMBOLS
 
 
 def phrases(flat: np.ndarray, begins: np.ndarray, unit: Unit) -> tuple[np.ndarray, np.ndarray]:
-    """(begin, name) of the phrases of the strings that begin at ``begins`` in ``flat``: cut at local minima of a gram hash."""
-    hashes = Rolling(flat, 3)
+    """(begin, name) of the phrases of the strings that begin at ``begins`` in ``flat``: cut where a gram hash is below the ``reach`` before it and not above the ``reach`` after it, so never inside a text of short period."""
+    hashes, reach = Rolling(flat, 3), unit.reach
     is_cut = np.zeros(len(flat) + 1, bool)
-    span = 2 * unit.reach + 1
-    if len(flat) >= unit.cut_gram + span - 1:
+    if len(flat) > unit.cut_gram + 2 * reach:
         grams = hashes.all_of(unit.cut_gram)
-        low = _lowest(grams, span)
-        is_cut[unit.reach : unit.reach + len(low)] = grams[unit.reach : unit.reach + len(low)] == low
+        low = _lowest(grams, reach)  # of reach values from each
+        mid = grams[reach : len(grams) - reach]
+        is_cut[reach : reach + len(mid)] = (mid < low[: len(mid)]) & (mid <= low[reach + 1 :][: len(mid)])
     is_cut[begins] = is_cut[len(flat)] = True
     cut = np.flatnonzero(is_cut)
     return cut[:-1], hashes.some(cut[:-1], cut[1:])
@@ -382,21 +434,15 @@ def _runs(docs: DataFrame, id_col: str, text_col: str, units: tuple[Unit, ...])
         for big in batches:
             for s in range(0, big.num_rows, 500):
                 batch = big.slice(s, 500)
-                rows, parts, kinds = [], [], []
-                for i, text in enumerate(batch.column(2).to_pylist()):
-                    raw = (text or "").encode("utf-8")
-                    for u, unit in enumerate(units):
-                        data = units_of(raw, unit) if len(raw) >= unit.depth else ()
-                        if len(data) >= unit.depth:
-                            for p in anchored_runs(data, unit.depth, unit.gram):
-                                parts.append(p)
-                                rows.append(np.full(len(p[0]), i))
-                                kinds.append(np.full(len(p[0]), u, np.int32))
-                if rows:
-                    take = pa.array(np.concatenate(rows))
-                    cols = [np.concatenate([p[k] for p in parts]) for k in range(6)]
+                raws = [(t or "").encode("utf-8") for t in batch.column(2).to_pylist()]
+                for u, unit in enumerate(units):
+                    parts = runs_of_all(units_of_all(raws, unit), unit)
+                    if not parts:
+                        continue
+                    take = pa.array(np.concatenate([p[0] for p in parts]))
+                    cols = [np.concatenate([p[k] for p in parts]) for k in range(1, 7)]
                     yield pa.RecordBatch.from_arrays(
-                        [batch.column(0).take(take), batch.column(1).take(take), pa.array(np.concatenate(kinds)), *(pa.array(c.view(np.int64)) for c in cols[:3]), *(pa.array(c.astype(np.int32)) for c in cols[3:])],
+                        [batch.column(0).take(take), batch.column(1).take(take), pa.array(np.full(len(take), u, np.int32)), *(pa.array(c.view(np.int64)) for c in cols[:3]), *(pa.array(c.astype(np.int32)) for c in cols[3:])],
                         ["id", "th", "unit", *names])
 
     base = docs.select(F.col(id_col).alias("id"), F.xxhash64(text_col).alias("th"), F.col(text_col).alias("text"))
@@ -434,29 +480,31 @@ def _contexts(docs: DataFrame, wanted: DataFrame, id_col: str, text_col: str, un
     return found.dropDuplicates(["unit", "anchor", "c1", "c2"])  # equal documents each gave theirs
 
 
-def _pieces(hot: DataFrame, units: tuple[Unit, ...]) -> DataFrame:
-    """Contexts of crowded anchors, cut into ``PIECE`` windows that lie alike from the anchor and dealt by the text all of these share."""
-    def per_unit(values) -> F.Column:
-        return F.element_at(F.array(*map(F.lit, values)), F.col("unit") + 1)
+def _per_unit(values: list[int]) -> F.Column:
+    return F.element_at(F.array(*map(F.lit, values)), F.col("unit") + 1)
+
 
-    depth, width = per_unit([u.depth for u in units]), per_unit([8 if u.wide else 1 for u in units])
-    last, size = F.col("offset") - F.col("windows") + 1, F.lit(PIECE)
-    part = hot.withColumn("g", F.explode(F.sequence(F.floor(last / size).cast("int"), F.floor(F.col("offset") / size).cast("int"))))
-    part = part.withColumn("skip", F.greatest(F.lit(0), F.col("offset") - F.col("g") * PIECE - (PIECE - 1))).withColumn(
-        "k", F.least(F.col("windows") - 1, F.col("offset") - F.col("g") * PIECE) - F.col("skip") + 1)
-    common = F.substring("data", (F.col("offset") - F.col("g") * PIECE) * width + 1, (depth - PIECE + 1) * width)
+def _pieces(contexts: DataFrame, units: tuple[Unit, ...]) -> DataFrame:
+    """Contexts, dealt by their anchor; those of crowded anchors in pieces of ``PIECE`` windows that lie alike from the anchor, dealt by the text all of these share."""
+    depth, width = _per_unit([u.depth for u in units]), _per_unit([u.width for u in units])
+    groups = F.sequence(F.floor((F.col("offset") - F.col("windows") + 1) / F.lit(PIECE)).cast("int"), F.floor(F.col("offset") / F.lit(PIECE)).cast("int"))
+    part = contexts.withColumn("g", F.explode(F.when(F.col("hot"), groups).otherwise(F.array(F.lit(None).cast("int")))))
+    first = F.col("offset") - F.col("g") * PIECE
+    part = part.withColumn("skip", F.when(F.col("hot"), F.greatest(F.lit(0), first - (PIECE - 1))).otherwise(0)).withColumn(
+        "k", F.when(F.col("hot"), F.least(F.col("windows") - 1, first) - F.col("skip") + 1).otherwise(F.col("windows")))
+    common = F.substring("data", first * width + 1, (depth - PIECE + 1) * width)
+    deal = F.when(F.col("hot"), F.xxhash64("unit", "anchor", "g", common)).otherwise(F.xxhash64("unit", "anchor"))
     return part.select(
-        F.xxhash64("unit", "anchor", "g", common).alias("deal"), "unit", "anchor", "c1", "c2", "n", "skip", F.col("k").alias("windows"),
-        F.substring("data", F.col("skip") * width + 1, (F.col("k") + depth - 1) * width).alias("data"))
+        deal.alias("deal"), "unit", "anchor", "c1", "c2", "n", "skip", F.col("k").alias("windows"),
+        F.when(F.col("hot"), F.substring("data", F.col("skip") * width + 1, (F.col("k") + depth - 1) * width)).otherwise(F.col("data")).alias("data"))
 
 
 def _decide(contexts: DataFrame, bins: int, units: tuple[Unit, ...]) -> DataFrame:
     """(unit, anchor, c1, c2, a, b): ranges of repeated windows, counted from the context's first."""
     import pyarrow as pa
 
-    cold = contexts.filter("not hot").select(F.col("anchor").alias("deal"), "unit", "anchor", "c1", "c2", "n", F.lit(0).alias("skip"), "windows", "data")
-    dealt = cold.unionByName(_pieces(contexts.filter("hot"), units))
-    place = F.shiftright(F.shiftrightunsigned("deal", 33) * bins, 31)  # bins are ranges of names of equal width
+    dealt = _pieces(contexts, units)
+    place = F.shiftright(F.shiftrightunsigned("deal", 33) * bins, 31)  # bins are ranges of the names of anchors, of equal width
     dealt = dealt.withColumn("bin", place * len(units) + F.col("unit"))
 
     def run(table):
@@ -490,9 +538,9 @@ def repeated_ranges(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         F.count(F.lit(1)).alias("n"), F.min(F.struct("id", "th", "first")).alias("rep")), files=files)
     crowded = distinct.groupBy("unit", "anchor").agg(F.count(F.lit(1)).alias("contexts")).filter(F.col("contexts") > hot_contexts).select("unit", "anchor", F.lit(True).alias("hot"))
     wanted = distinct.join(crowded, ["unit", "anchor"], "left").withColumn("hot", F.coalesce("hot", F.lit(False)))
-    depth = F.element_at(F.array(*(F.lit(u.depth) for u in units)), F.col("unit") + 1)
-    total = distinct.agg(F.coalesce(F.sum(F.col("windows") + depth), F.lit(0))).first()[0]
-    decided = durable(_decide(_contexts(docs, wanted, id_col, text_col, units), max(1, -(-int(total) // BIN_UNITS)), units))  # ends the shuffles behind it
+    size = (F.col("windows") + _per_unit([u.depth for u in units])) * _per_unit([u.width for u in units])
+    total = distinct.agg(F.coalesce(F.sum(size), F.lit(0))).first()[0]
+    decided = durable(_decide(_contexts(docs, wanted, id_col, text_col, units), max(1, -(-int(total) // BIN_BYTES)), units))  # ends the shuffles behind it
     release(distinct)
     found = durable(kept.join(decided, keys).select("id", "th", "unit", (F.col("first") + F.col("a")).alias("a"), (F.col("first") + F.col("b")).alias("b")), files=files)
     release(kept)

@@ -203,3 +203,16 @@ def test_passage_sql_against_brute_force():
     con = duckdb.connect()
     con.register("documents", pa.table({"doc_id": pa.array(texts.keys(), pa.int64()), "text": pa.array(texts.values(), pa.string())}))
     assert dict(con.execute(B.PASSAGE_SQL).fetchall()) == {d: n for d, (_, n) in slow_words(texts).items()}
+
+
+def test_texts_side_by_side(monkeypatch):
+    rng = np.random.default_rng(2)
+    texts = [rng.integers(97, 100, n).astype(np.uint8) for n in (10, 400, 399, 950, 401, 2500, 0, 700)]
+    monkeypatch.setattr(B, "BLOCK", 2000)
+    got = {}
+    for which, anchor, c1, c2, first, count, _ in B.runs_of_all(texts, B.BYTES):
+        for row in zip(which.tolist(), first.tolist(), count.tolist(), anchor.tolist(), c1.tolist(), c2.tolist()):
+            got.setdefault(row[0], []).append(row[1:])
+    for i, t in enumerate(texts):
+        want = [row for p in B.anchored_runs(t) for row in zip(p[3].tolist(), p[4].tolist(), p[0].tolist(), p[1].tolist(), p[2].tolist())]
+        assert sorted(got.get(i, [])) == sorted(want)
