@@ -3,11 +3,12 @@
 A document is its lines (split at newline). Every ``run`` consecutive lines form a window; the
 ``gram``-line shingle with the smallest hash inside a window (the rightmost of equal ones) is its
 fingerprint, so two equal windows always select equal fingerprints. Windows whose fingerprint
-occurs at one position only have no partner and leave. Around each position that is left, the
-match is extended both ways to the windows that hold it; equal windows meet by a 128-bit content
-hash, and all but the first in (id, text hash, line) order are deleted. Overlapping deleted
-windows make up the maximal repeated run. No pairs are formed: every step is a ``min``/``max``
-aggregate with map-side combine or an equi-join with a unique side.
+occurs at one position only have no partner and leave. Of the positions of equal fingerprints,
+each is joined to the earliest (in (id, text hash, line) order) around which the same window lies,
+by a 128-bit content hash, and the match is extended both ways: joined windows that follow each
+other in both documents make one maximal run. Later runs are deleted. Positions are never paired
+with all others: every step is a ``min``/``max`` aggregate with map-side combine or an equi-join
+with a unique side that is a table of its own, so adaptive execution can split a hot fingerprint.
 
 With ``long_words`` a run of fewer than ``run`` lines is judged by its size: it is a window as well
 if it holds so many words, or ``LONG_BYTES`` bytes for scripts without spaces. Documents of fewer
@@ -20,10 +21,10 @@ decision; a null id is an id of its own that sorts first; an empty table gives a
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from sparkmatch.storage import durable
+from sparkmatch.storage import durable, release
 
 RUN, GRAM = 3, 2
 LONG_WORDS, LONG_BYTES = 50, 400
@@ -33,8 +34,8 @@ def _lines(text: Column) -> Column:
     return F.split(text, "\n", -1)
 
 
-def repeated_windows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", run: int = RUN, gram: int = GRAM) -> DataFrame:
-    """(id, text_hash, start) of each window of ``run`` lines that occurs earlier as well."""
+def repeated_runs(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", run: int = RUN, gram: int = GRAM) -> DataFrame:
+    """(id, text_hash, start, len, source_id, source_hash, source_start): maximal runs of at least ``run`` lines that lie earlier as well, and where."""
     if not 1 <= gram <= run:
         raise ValueError("gram must be from 1 to run")
     base = docs.select(F.col(id_col).alias("id"), F.xxhash64(text_col).alias("th"), _lines(F.col(text_col)).alias("ls"))
@@ -60,18 +61,22 @@ def repeated_windows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
         (F.col("start") + width - F.array_position("near", F.array_min("near"))).cast("int").alias("at"),
     )
     windows = durable(windows)
-    place = F.struct("id", "th", "at")
-    shared = (
-        windows.groupBy("mark").agg(F.min(place).alias("lo"), F.max(place).alias("hi"))
-        .filter("lo < hi").select("mark")
-    )
-    matched = windows.join(shared, "mark", "left_semi")
+    place = F.xxhash64("id", "th", "at")
+    shared = durable(windows.groupBy("mark").agg(F.min(place).alias("lo"), F.max(place).alias("hi")).filter("lo < hi").select("mark"))
+    matched = durable(windows.join(shared, "mark", "left_semi").select("id", "th", "start", "c1", "c2"))
+    release(windows)
+    release(shared)
     begin = F.struct("id", "th", "start")
-    first = (
-        matched.groupBy("c1", "c2").agg(F.min(begin).alias("lo"), F.max(begin).alias("hi"))
-        .filter("lo < hi").select("c1", "c2", "lo")
-    )
-    return matched.join(first, ["c1", "c2"]).filter(begin > F.col("lo")).select("id", "th", "start")
+    first = durable(matched.groupBy("c1", "c2").agg(F.min(begin).alias("lo"), F.max(begin).alias("hi")).filter("lo < hi").select("c1", "c2", "lo"))
+    diagonal = ["id", "th", "source_id", "source_hash", "shift"]
+    joined = matched.join(first, ["c1", "c2"]).filter(begin > F.col("lo")).select(
+        "id", "th", "start", F.col("lo.id").alias("source_id"), F.col("lo.th").alias("source_hash"), (F.col("start") - F.col("lo.start")).alias("shift")).distinct()
+    turn = F.col("start") - F.row_number().over(Window.partitionBy(*diagonal).orderBy("start"))
+    runs = durable(joined.withColumn("turn", turn).groupBy(*diagonal, "turn").agg(F.min("start").alias("start"), F.count(F.lit(1)).alias("n")).select(
+        "id", "th", "start", (F.col("n") + run - 1).cast("int").alias("len"), "source_id", "source_hash", (F.col("start") - F.col("shift")).alias("source_start")))
+    release(matched)
+    release(first)
+    return runs
 
 
 def repeated_long_runs(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", run: int = RUN, words: int = LONG_WORDS, size: int = LONG_BYTES) -> DataFrame:
@@ -104,7 +109,7 @@ def repeated_long_runs(docs: DataFrame, id_col: str = "doc_id", text_col: str =
 
 def line_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", run: int = RUN, gram: int = GRAM, long_words: int | None = None) -> DataFrame:
     """The rows of ``docs`` as (row struct, text without later repeated runs, n_lines, n_removed)."""
-    found = repeated_windows(docs, id_col, text_col, run, gram).withColumn("len", F.lit(run))
+    found = repeated_runs(docs, id_col, text_col, run, gram).select("id", "th", "start", "len")
     if long_words is not None and run > 1:
         found = found.unionByName(repeated_long_runs(docs, id_col, text_col, run, long_words))
     gone = found.groupBy(F.col("id").alias("gid"), F.col("th").alias("gth")).agg(F.collect_list(F.struct("start", "len")).alias("starts"))

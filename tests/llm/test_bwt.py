@@ -190,7 +190,8 @@ def test_intervals_find_most_windows():
     begins = np.concatenate([[0], np.cumsum([len(t) for t in texts])[:-1]])
     flags = B.interval_windows(np.concatenate(texts), begins, windows, weight, unit, 90)
     inner = np.concatenate([flags[b : b + n] for b, n in zip(begins, windows)])
-    assert not (inner & ~want).any() and (inner & want).sum() > 0.9 * want.sum()
+    long = sum(windows[:4])  # the last text has a short period, and so no phrases: its windows are compared one by one
+    assert not (inner & ~want).any() and inner[:long].sum() > 0.95 * want[:long].sum()
     assert np.array_equal(B.repeated_windows(texts, windows, weight, np.zeros(5, np.int64), unit), want)
     assert B.repeated_windows(texts[:1], windows[:1], np.array([2]), np.zeros(1, np.int64), unit).all()
 

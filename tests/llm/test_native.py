@@ -65,3 +65,9 @@ def test_url_rules_against_brute_force(spark):
             want = slow_verdict(urls[r["page_id"]], these)
             assert (r["host"], r["path"], r["rule"]) == want, urls[r["page_id"]]
             assert r["verdict"] == (verdict[want[2]] if want[2] else "allow")
+
+
+def test_runs_are_maximal_and_joined_to_the_earliest(spark):
+    texts = {1: "a\nb\nc\nd\ne", 2: "x\na\nb\nc\nd\ny\nc\nd\ne", 3: "b\nc\nd\ne\nb\nc\nd", 4: None, 5: ""}
+    got = sorted(tuple(r) for r in L.repeated_runs(make_docs(spark, texts)).drop("th", "source_hash").collect())
+    assert got == [(2, 1, 4, 1, 0), (2, 6, 3, 1, 2), (3, 0, 4, 1, 1), (3, 4, 3, 1, 1)]
