@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -25,6 +26,20 @@ def shared_folder(spark: SparkSession) -> str:
     return spark.sparkContext.getCheckpointDir().rstrip("/")
 
 
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
+@contextmanager
+def _shuffles_end_with_query(spark: SparkSession):
+    """Let Spark delete a query's shuffle files when it ends: what it wrote is read from the table from then on."""
+    before = spark.conf.get(CLEANUP, "false")
+    spark.conf.set(CLEANUP, "true")
+    try:
+        yield
+    finally:
+        spark.conf.set(CLEANUP, before)
+
+
 def durable(df: DataFrame, partition_by: list[str] | None = None, codec: str = "none", files: int | None = None) -> DataFrame:
     """Write ``df`` once and return it as read back, with a plan that is only a scan.
 
@@ -39,7 +54,8 @@ def durable(df: DataFrame, partition_by: list[str] | None = None, codec: str = "
     writer = df.write.mode("error").option("compression", codec)
     if partition_by:
         writer = writer.partitionBy(*partition_by)
-    writer.parquet(path)
+    with _shuffles_end_with_query(spark):
+        writer.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._durable_path = path
     return out
