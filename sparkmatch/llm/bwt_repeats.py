@@ -42,12 +42,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from sparkmatch.llm.workers import give_back, small_batches, trimmed
+from sparkmatch.llm.workers import small_batches, trimmed
 from sparkmatch.plans.iterate import checkpoint_counted
 from sparkmatch.storage import durable, release
 
 DEPTH, GRAM, DEPTH_WORDS = 400, 128, 51
-BIN_BYTES, SHARD_SYMBOLS, MAX_PASSES, HOT_CONTEXTS, PIECE, ROWS_PER_FILE = 800_000, 20_000, 128, 4096, 8, 250_000
+BIN_BYTES, SHARD_SYMBOLS, MAX_PASSES, HOT_CONTEXTS, PIECE, ROWS_PER_FILE = 1_500_000, 25_000, 128, 4096, 8, 250_000
 BLOCK = 1 << 19  # units of a document that are hashed at a time
 _M = (1 << 64) - 1
 SPACE = np.zeros(256, bool)
@@ -456,28 +456,28 @@ def _contexts(docs: DataFrame, wanted: DataFrame, id_col: str, text_col: str, un
     import pyarrow as pa
 
     fields = ["unit", "anchor", "c1", "c2", "n", "windows", "offset", "hot"]
-    per_doc = wanted.groupBy("rep.id", "rep.th").agg(F.collect_list(F.struct(*fields, "rep.first")).alias("want"))
-    base = docs.select(F.col(id_col).alias("did"), F.xxhash64(text_col).alias("dth"), F.col(text_col).alias("text"))
-    joined = per_doc.join(base, per_doc["id"].eqNullSafe(base["did"]) & (per_doc["th"] == base["dth"])).select("want", "text")
-    kinds = [pa.int32(), *[pa.int64()] * 4, pa.int32(), pa.int32(), pa.bool_(), pa.binary()]
+    key = F.struct(F.col(id_col).alias("id"), F.xxhash64(text_col).alias("th"))  # a struct is never null, and may hold one
+    texts = docs.select(key.alias("key"), F.col(text_col).alias("text")).groupBy("key").agg(F.first("text").alias("text"))  # equal rows give theirs once
+    per_doc = wanted.groupBy(F.struct("rep.id", "rep.th").alias("key")).agg(F.collect_list(F.struct(*fields, "rep.first")).alias("want"))
+    joined = per_doc.join(texts, "key").select("want", "text")
 
     def run(batches):
         for big in batches:
             for s in range(0, big.num_rows, 200):
                 batch = big.slice(s, 200)
-                out = []
-                for want, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
-                    raw, read = text.encode("utf-8"), {}
-                    for w in want:
-                        unit = units[w["unit"]]
-                        if w["unit"] not in read:
-                            read[w["unit"]] = units_of(raw, unit)
-                        out.append((*(w[f] for f in fields), read[w["unit"]][w["first"] : w["first"] + w["windows"] - 1 + unit.depth].tobytes()))
-                if out:
-                    yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out), kinds)], [*fields, "data"])
+                want, place = batch.column(0).flatten(), batch.column(0).offsets.to_numpy()
+                kind, first, windows = (want.field(k).to_numpy() for k in (0, 8, 5))
+                data, place = [None] * len(want), place - place[0]
+                for text, lo, hi in zip(batch.column(1).to_pylist(), place[:-1], place[1:]):
+                    raw = text.encode("utf-8")
+                    for u in np.unique(kind[lo:hi]).tolist():
+                        here, depth = units_of(raw, units[u]), units[u].depth
+                        for i in (np.flatnonzero(kind[lo:hi] == u) + lo).tolist():
+                            data[i] = here[first[i] : first[i] + windows[i] - 1 + depth].tobytes()
+                if len(want):
+                    yield pa.RecordBatch.from_arrays([*(want.field(k) for k in range(8)), pa.array(data, pa.binary())], [*fields, "data"])
 
-    found = joined.mapInArrow(trimmed(run), "unit int, anchor bigint, c1 bigint, c2 bigint, n bigint, windows int, offset int, hot boolean, data binary")
-    return found.dropDuplicates(["unit", "anchor", "c1", "c2"])  # equal documents each gave theirs
+    return joined.mapInArrow(trimmed(run), "unit int, anchor bigint, c1 bigint, c2 bigint, n bigint, windows int, offset int, hot boolean, data binary")
 
 
 def _per_unit(values: list[int]) -> F.Column:
@@ -518,7 +518,6 @@ def _decide(contexts: DataFrame, bins: int, units: tuple[Unit, ...]) -> DataFram
         row = np.searchsorted(stop + np.arange(len(stop)), a, side="right")
         shift = stop[row] - windows[row] + row - table.column("skip").to_numpy()[row]
         take = pa.array(row, pa.int64())
-        give_back()
         return pa.table({c: table.column(c).take(take) for c in ("unit", "anchor", "c1", "c2")} | {"a": pa.array((a - shift).astype(np.int32)), "b": pa.array((b - shift).astype(np.int32))})
 
     return dealt.groupBy("bin").applyInArrow(run, "unit int, anchor bigint, c1 bigint, c2 bigint, a int, b int")
