@@ -10,7 +10,8 @@ and each pass does the root merge of every word that has one left. Longer words
 in plain Python. Results of words are kept in a table of bounded size for the next documents.
 
 Cases: a null text is the empty text (no ids); the special token's string in a text is its id;
-repeated rows give repeated results.
+repeated rows give repeated results; very long texts are read whole; extra columns are not read; an
+empty table gives an empty one.
 """
 
 from __future__ import annotations

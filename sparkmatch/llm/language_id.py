@@ -3,24 +3,25 @@
 Two gated recurrent layers read a segment of UTF-8 bytes forwards and backwards; a softmax over
 both states labels every byte position. The document's distribution is the mean of its positions'
 distributions, its score the largest share. The network is trained here in numpy by
-backpropagation through time (Adam, cross-entropy at every position) on a bounded sample of
-labelled documents (``TRAIN_DOCS``, chosen by a hash of the id). Whole texts are labelled: they are
-cut into segments of ``STEPS`` bytes, each read on its own, thousands side by side.
+backpropagation through time (Adam, cross-entropy at every position) on ``SEGMENTS_PER_DOC``
+segments of each of a bounded sample of labelled documents: ``TRAIN_DOCS`` in equal shares for the
+languages, chosen by a hash of the id, whatever their length. Segments are cut on the executors.
+Whole texts are labelled: they are cut into segments of ``STEPS`` bytes, each read on its own,
+thousands side by side.
 
 Cases: a null text, or one without a letter, is ``und`` with score 0; with no labelled documents
-every text is; repeated rows get equal results; very long texts are read in blocks.
+every text is; a null id is never held out; repeated rows get equal results; very long texts are read
+in blocks; extra columns, of whatever name, stay in ``row``; an empty table gives an empty one.
 """
 
 from __future__ import annotations
 
-import zlib
-
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from sparkmatch.llm.workers import hash_sample, small_batches, trimmed
+from sparkmatch.llm.workers import small_batches, trimmed
 
 STEPS, HIDDEN = 64, 8
 TRAIN_DOCS, SEGMENTS_PER_DOC, EPOCH_STEPS, BATCH, RATE = 2000, 12, 260, 256, 0.02
@@ -126,14 +127,19 @@ def cut(raw: bytes, steps: int = STEPS) -> tuple[np.ndarray, np.ndarray]:
 
 
 def train(texts: list[str], langs: list[str], steps_run: int = EPOCH_STEPS, seed: int = 7) -> tuple[Params, list[str]]:
-    """Fit on the given documents; every language has an equal share of each batch."""
-    names = sorted(set(langs))
+    """Fit on ``SEGMENTS_PER_DOC`` segments of each of the given documents."""
     rng = np.random.default_rng(seed)
-    pools: dict[str, list] = {n: [] for n in names}
+    pools: dict[str, list] = {}
     for t, lang in zip(texts, langs, strict=True):
         x, size = cut(t.encode("utf-8"))
         pick = rng.permutation(len(x))[:SEGMENTS_PER_DOC]
-        pools[lang].extend((x[i], size[i]) for i in pick)
+        pools.setdefault(lang, []).extend((x[i], size[i]) for i in pick)
+    return train_segments(pools, steps_run, seed)
+
+
+def train_segments(pools: dict[str, list[tuple[np.ndarray, int]]], steps_run: int = EPOCH_STEPS, seed: int = 7) -> tuple[Params, list[str]]:
+    """Fit on (bytes, length) segments per language; every language has an equal share of each batch."""
+    names, rng = sorted(pools), np.random.default_rng(seed)
     names = [n for n in names if pools[n]]
     if not names:
         return {}, []
@@ -186,17 +192,47 @@ def label(p: Params, names: list[str], texts: list[str | None]) -> list[tuple[st
 
 
 def held_out(doc_id) -> F.Column:
-    """Documents that are never learned from: crc32 of the id as text is 2 modulo 4."""
-    return F.crc32(doc_id.cast("string").cast("binary")) % 4 == 2
+    """Documents that are never learned from: crc32 of the id as text is 2 modulo 4 (a null id has none)."""
+    return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 4 == 2, F.lit(False))
 
 
 def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", limit: int = TRAIN_DOCS) -> tuple[Params, list[str]]:
-    """Train on at most ``limit`` labelled documents that are not held out, the first by a hash of the id (those above 20,000 characters are left out of training)."""
-    usable = docs.filter(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull() & ~F.coalesce(held_out(F.col(id_col)), F.lit(False)))
-    named = usable.select(F.col(id_col).alias("i"), F.col(text_col).alias("t"), F.col(lang_col).alias("l"))
-    picked = hash_sample(named, F.xxhash64(F.lit(17), F.col("i")), ["t", "l"], limit)
-    rows = sorted(picked.filter(F.length("t") <= 20_000).collect())
-    return train([r["t"] for r in rows], [r["l"] for r in rows])
+    """Train on at most ``limit`` labelled documents that are not held out: an equal share for each language, the first by a hash of the id."""
+    usable = docs.filter(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull() & (F.length(text_col) > 0) & ~held_out(F.col(id_col)))
+    named = usable.select(F.xxhash64(F.lit(17), F.col(id_col), F.col(text_col)).alias("h"), F.col(text_col).alias("t"), F.col(lang_col).alias("l"))
+    sizes = {r["l"]: r["count"] for r in named.groupBy("l").count().collect()}
+    if not sizes:
+        return {}, []
+    per = max(1, limit // len(sizes))
+    share = F.lit(1.0)
+    for lang, n in sizes.items():  # a task sends about twice a language's share in all, however many tasks there are
+        share = F.when(F.col("l") == lang, F.lit(min(1.0, (2 * per + 20) / n))).otherwise(share)
+    near = named.filter(F.col("h").bitwiseAND(F.lit((1 << 53) - 1)) <= share * F.lit(float(1 << 53)))
+    segments = _segments(near).groupBy("l", "h").agg(F.min("raw").alias("raw"), F.min("size").alias("size"))  # equal rows once
+    rank = F.row_number().over(Window.partitionBy("l").orderBy("h"))
+    rows = segments.withColumn("rank", rank).filter(F.col("rank") <= per).orderBy("l", "h").collect()
+    pools: dict[str, list] = {}
+    for r in rows:
+        pools.setdefault(r["l"], []).extend(zip(np.frombuffer(r["raw"], np.uint8).reshape(-1, STEPS), r["size"]))
+    return train_segments(pools)
+
+
+def _segments(named: DataFrame) -> DataFrame:
+    """(l, h, raw, size): ``SEGMENTS_PER_DOC`` segments of each text, drawn by its hash, side by side, and their lengths."""
+    import pyarrow as pa
+
+    def run(batches):
+        for batch in batches:
+            raws, sizes = [], []
+            for h, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+                x, size = cut(text.encode("utf-8"))
+                pick = np.random.default_rng(h & ((1 << 63) - 1)).permutation(len(x))[:SEGMENTS_PER_DOC]
+                raws.append(x[pick].tobytes())
+                sizes.append(size[pick].tolist())
+            yield pa.RecordBatch.from_arrays([batch.column(2), batch.column(0), pa.array(raws, pa.binary()), pa.array(sizes, pa.list_(pa.int64()))], ["l", "h", "raw", "size"])
+
+    small_batches(named.sparkSession)
+    return named.mapInArrow(trimmed(run), T.StructType([T.StructField("l", named.schema["l"].dataType), T.StructField("h", T.LongType()), T.StructField("raw", T.BinaryType()), T.StructField("size", T.ArrayType(T.LongType()))]))
 
 
 def identify(docs: DataFrame, model: tuple[Params, list[str]], text_col: str = "text") -> DataFrame:

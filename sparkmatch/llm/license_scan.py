@@ -12,7 +12,8 @@ family confirms it: the share of the template's n-grams that the paragraph holds
 
 Cases: a null or empty text has no hit; very long paragraphs are read whole; repeated rows get
 equal results; a paragraph leaves unscored only if an upper bound of every family's score, from the
-trained weights of its n-grams, lies below the unknown class.
+trained weights of its n-grams, lies below the unknown class; extra columns are not read; an empty
+table gives an empty one.
 """
 
 from __future__ import annotations
@@ -126,7 +127,7 @@ class Scanner:
             for g in ts:
                 for w in g:
                     words.setdefault(w, set()).add(f)
-        pool = " ".join([*NEAR_MISSES, *background]).split() or ["x"]
+        pool = np.array(" ".join([*NEAR_MISSES, *background]).split() or ["x"])
         texts, y = [], []
         for k, (f, ts) in enumerate(TEMPLATES.items()):
             for t in (*ts, *SHORT.get(f, ())):

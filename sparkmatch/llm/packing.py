@@ -6,7 +6,9 @@ sequence crosses documents and none needs padding; sequences of equal length sha
 are batched together (``batches``). Cutting needs only the document itself: no shuffle.
 
 Cases: a null text is empty and gives the single end id; rows with equal ids are cut each on
-their own; sequence ids are unique and stable for a given split of the input.
+their own; very long texts are encoded whole; extra columns are not read; an empty table gives an
+empty one; a vocabulary whose ids do not follow its merges raises; sequence ids are unique and
+stable for a given split of the input.
 """
 
 from __future__ import annotations
@@ -46,7 +48,10 @@ class _Ids:
 
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
-        alphabet = byte_alphabet()
+        alphabet, vocab = byte_alphabet(), spec["model"]["vocab"]
+        made = [vocab["".join(m) if isinstance(m, list) else m.replace(" ", "", 1)] for m in spec["model"]["merges"]]
+        if any(a >= b for a, b in zip(made, made[1:])):
+            raise ValueError(f"{path}: ids do not rise with the order of the merges; encode with ByteBPE instead")
         ranks = {bytes(alphabet[c] for c in token): i for token, i in spec["model"]["vocab"].items()}
         self.plain = tiktoken.Encoding("packing", pat_str=WORD_PATTERN, mergeable_ranks=ranks, special_tokens={}).encode_ordinary
         self.specials = {t["content"]: t["id"] for t in spec.get("added_tokens", [])}

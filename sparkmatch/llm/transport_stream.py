@@ -9,7 +9,9 @@ random-access points. Both work on whole arrays of packets.
 
 Cases: a null text or payload is empty and is stored as one unit of fill bytes; bytes before or
 between packets are skipped and counted; repeated packets (equal counter and bytes) are dropped; a
-counter gap is counted and cuts the unit it falls into; a stream without tables has no streams.
+counter gap is counted and cuts the unit it falls into, unless the discontinuity flag announces it;
+a table may span packets; a stream without tables has no streams; rows with equal ids are stored each
+on their own; extra columns are not read; an empty table gives an empty one.
 """
 
 from __future__ import annotations
@@ -136,6 +138,7 @@ class Stream:
     payload: bytes = b""
     stamps: list[int] = field(default_factory=list)
     random_access: list[int] = field(default_factory=list)  # indexes of units that start at a random-access point
+    unit_stamps: list[int | None] = field(default_factory=list)  # one for each unit
     units: int = 0
     gaps: int = 0
     repeats: int = 0
@@ -166,20 +169,43 @@ def _rows(raw: bytes) -> tuple[np.ndarray, int]:
 
 
 def _sections(rows: np.ndarray, media: Media):
-    """Sections that begin in a packet and end in it (all tables of one program do)."""
+    """Sections of a table's packets in order; one may span packets, and a packet may hold several."""
+    held, last = b"", -1
     for r in rows:
-        if not r[1] & 0x40 or not r[3] & 0x10:
+        if not r[3] & 0x10:
             continue
+        counter = int(r[3]) & 15
+        if counter == last:
+            continue  # a repeated packet
+        if held and counter != (last + 1) & 15:
+            media.bad_sections += 1
+            held = b""
+        last = counter
         at = 4 + (1 + int(r[4]) if r[3] & 0x20 else 0)
-        if at >= PACKET - 4:
+        if at >= PACKET:
             continue
-        at += 1 + int(r[at])
         body = r[at:].tobytes()
-        size = 3 + ((body[1] & 0x0F) << 8 | body[2]) if len(body) > 3 else 0
-        if size < 12 or size > len(body) or section_crc(body[:size]):
-            media.bad_sections += 1
-            continue
-        yield body[:size]
+        if not r[1] & 0x40:
+            pieces = [held + body] if held else []
+        else:
+            begin = 1 + body[0]
+            pieces = ([held + body[1:begin]] if held else []) + [body[begin:]]
+        held = b""
+        for n, piece in enumerate(pieces):
+            while piece and piece[0] != FILL:
+                size = 3 + ((piece[1] & 0x0F) << 8 | piece[2]) if len(piece) > 2 else PACKET
+                if size > len(piece):
+                    if n + 1 < len(pieces):  # the next section begins before this one is whole
+                        media.bad_sections += 1
+                    else:
+                        held = piece
+                    break
+                if size < 12 or section_crc(piece[:size]):
+                    media.bad_sections += 1
+                else:
+                    yield piece[:size]
+                piece = piece[size:]
+    media.bad_sections += bool(held)
 
 
 def demux(raw: bytes | None) -> Media:
@@ -213,9 +239,10 @@ def _reassemble(rows: np.ndarray, stream: Stream) -> None:
     again = np.concatenate([[False], (step == 0) & (rows[1:] == rows[:-1]).all(axis=1)])
     stream.repeats = int(again.sum())
     rows, counter = rows[~again], counter[~again]
-    gap = np.concatenate([[False], (np.diff(counter) & 15) != 1])
-    stream.gaps = int(gap.sum())
     has_field = (rows[:, 3] & 0x20) != 0
+    announced = has_field & (rows[:, 4] > 0) & ((rows[:, 5] & 0x80) != 0)  # the discontinuity flag: a jump that is no loss
+    gap = np.concatenate([[False], (np.diff(counter) & 15) != 1]) & ~announced
+    stream.gaps = int(gap.sum())
     begin = np.minimum(4 + np.where(has_field, 1 + rows[:, 4].astype(np.int32), 0), PACKET)
     access = has_field & (rows[:, 4] > 0) & ((rows[:, 5] & 0x40) != 0)
     starts = np.flatnonzero((rows[:, 1] & 0x40) != 0)
@@ -226,7 +253,7 @@ def _reassemble(rows: np.ndarray, stream: Stream) -> None:
     stops = np.append(starts[1:], len(rows))
     broken = np.flatnonzero(gap & ((rows[:, 1] & 0x40) == 0))  # a gap inside a unit ends what can be trusted of it
     kept = []
-    for i, (a, b) in enumerate(zip(starts.tolist(), stops.tolist(), strict=True)):
+    for a, b in zip(starts.tolist(), stops.tolist(), strict=True):
         j = int(np.searchsorted(broken, a))
         if j < len(broken) and broken[j] < b:
             b = int(broken[j])
@@ -235,11 +262,14 @@ def _reassemble(rows: np.ndarray, stream: Stream) -> None:
             continue
         size = int(unit[4]) << 8 | int(unit[5])
         head = 9 + int(unit[8])
+        stamp = None
         if unit[7] & 0x80 and len(unit) >= 14:
             p = unit[9:14].astype(np.int64)
-            stream.stamps.append(int((p[0] >> 1 & 7) << 30 | p[1] << 22 | p[2] >> 1 << 15 | p[3] << 7 | p[4] >> 1))
+            stamp = (int((p[0] >> 1 & 7) << 30 | p[1] << 22 | p[2] >> 1 << 15 | p[3] << 7 | p[4] >> 1))
+            stream.stamps.append(stamp)
+        stream.unit_stamps.append(stamp)
         if access[a]:
-            stream.random_access.append(i)
+            stream.random_access.append(stream.units)
         stream.units += 1
         kept.append(unit[head : 6 + size if size else len(unit)])
     stream.payload = b"".join(k.tobytes() for k in kept)
@@ -282,7 +312,7 @@ def store_texts(docs, id_col: str = "doc_id", text_col: str = "text", keep_media
 
 
 def scan_media(frame, media_col: str, id_col: str):
-    """(id, pid, unit index, pts, random_access) of every packetised unit of a binary media column."""
+    """(id, pid, unit index, pts, random_access) of every packetised unit of a binary media column; pts is null where a unit has no stamp."""
     import pyarrow as pa
     from pyspark.sql import functions as F
 
@@ -291,7 +321,10 @@ def scan_media(frame, media_col: str, id_col: str):
     def run(batches):
         for batch in batches:
             for i, raw in enumerate(batch.column(1).to_pylist()):
-                rows = [(s.pid, k, p, k in set(s.random_access)) for s in demux(raw).streams.values() for k, p in enumerate(s.stamps)]
+                rows = []
+                for s in demux(raw).streams.values():
+                    points = set(s.random_access)
+                    rows += [(s.pid, k, p, k in points) for k, p in enumerate(s.unit_stamps)]
                 if rows:
                     pid, unit, pts, access = zip(*rows)
                     yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array([i] * len(rows))), pa.array(pid, pa.int32()), pa.array(unit, pa.int64()), pa.array(pts, pa.int64()), pa.array(access, pa.bool_())], ["id", "pid", "unit", "pts", "random_access"])

@@ -79,3 +79,18 @@ def test_batches_hold_one_length(spark, sf):
     pieces = packing.pack(spark.read.parquet(f"{sf}/documents.parquet"), PATH)
     rows = packing.batches(pieces, 4096).groupBy("batch").agg({"length": "sum", "bucket": "min"}).collect()
     assert rows and all(r["sum(length)"] <= 4096 for r in rows)
+
+
+def test_vocabulary_out_of_merge_order_raises(tmp_path):
+    import json
+
+    from sparkmatch import _tokenizer_assets
+    import pytest
+
+    with open(_tokenizer_assets.path("byte_bpe_50k.json"), encoding="utf-8") as f:
+        spec = json.load(f)
+    spec["model"]["merges"][100:102] = spec["model"]["merges"][101:99:-1]
+    bad = tmp_path / "v.json"
+    bad.write_text(json.dumps(spec))
+    with pytest.raises(ValueError, match="merges"):
+        packing._Ids(str(bad))

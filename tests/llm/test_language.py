@@ -1,6 +1,7 @@
 import zlib
 
 import numpy as np
+from pyspark.sql import functions as F
 
 from sparkmatch.llm import language_id as L
 from sparkmatch.llm.queries import op9_language_id
@@ -45,3 +46,19 @@ def test_odd_rows(spark):
     assert pred[3][0] in ("en", "de") and pred[3] == pred[8]
     assert {r["lang_pred"] for r in L.identify(docs, L.train([], [])).collect()} == {"und"}
     assert L.identify(docs.limit(0), L.fit(docs.limit(0))).count() == 0
+
+
+def test_languages_of_long_or_few_documents_are_learned(spark):
+    import random
+
+    rng = random.Random(3)
+    words = {"aa": ["the", "of", "and", "was"], "bb": ["der", "die", "und", "nicht"], "cc": ["ka", "lo", "mi", "zu"]}
+    text = lambda lang, n: " ".join(rng.choice(words[lang]) for _ in range(n))
+    texts = {i: text("aa", 60) for i in range(300)} | {300 + i: text("bb", 60) for i in range(300)} | {700 + i: text("cc", 15_000) for i in range(6)}
+    langs = {i: "aa" if i < 300 else "bb" if i < 600 else "cc" for i in texts}
+    docs = make_docs(spark, texts, langs).union(make_docs(spark, {None: text("cc", 50)}, {None: "cc"}))
+    params, names = L.fit(docs, limit=60)
+    assert names == ["aa", "bb", "cc"]
+    rows = L.identify(docs, (params, names)).withColumn("held", L.held_out(F.col("row.doc_id"))).collect()
+    assert all(r["lang_pred"] == r["row"]["lang"] for r in rows) and len(rows) == len(texts) + 1
+    assert [r["held"] for r in rows if r["row"]["doc_id"] is None] == [False]

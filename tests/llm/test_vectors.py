@@ -74,13 +74,77 @@ def test_query_recall_against_brute_force(spark):
     assert all(r["kept"] == (r["vec_id"] == r["component_id"]) for r in got)
 
 
+def unit(vectors):
+    x = np.array(vectors)
+    return x / np.linalg.norm(x, axis=1, keepdims=True)
+
+
 def test_search_reaches_what_is_in_range():
-    x = np.array(clumps(6, 60, 200, seed=8))
-    x /= np.linalg.norm(x, axis=1, keepdims=True)
-    s = x @ x.T
-    seen = V.range_search(s, V.robust_prune(s), 0.82)
-    near = s >= 0.9
-    assert (seen & near).sum() >= 0.99 * near.sum()
+    x = unit(clumps(6, 60, 200, seed=8))
+    near = np.triu(x @ x.T >= 0.9, 1)
+    a, b = V.range_links(x.astype(np.float32), V.build(x.astype(np.float32)), 0.9)
+    assert near[a, b].sum() >= 0.99 * near.sum()
+    lone = np.ones((1, 4), np.float32) / 2
+    assert not len(V.range_links(lone, V.build(lone), 0.9)[0])
+
+
+def test_search_computes_few_similarities(monkeypatch):
+    """A search visits a part of the graph that does not grow with it."""
+    seen = []
+    real = np.einsum
+    x = unit(clumps(0, 0, 6000, dim=24, seed=3)).astype(np.float32)
+    lists = V.build(x)
+    monkeypatch.setattr(V.np, "einsum", lambda *a: seen.append(len(a[1])) or real(*a))
+    V.greedy(x, lists, x[:256], np.full((256, 1), V.medoid(x)), 2.0)
+    assert sum(seen) / 256 < 1500
+
+
+def test_lists_are_pruned():
+    x = unit(clumps(4, 30, 100, seed=2)).astype(np.float32)
+    rows, cand = np.arange(20), np.tile(np.arange(len(x)), (20, 1))
+    out = V.robust_prune(x, rows, cand, x[:20] @ x.T)
+    for r, picks in zip(rows, out):
+        picks = picks[picks >= 0].tolist()
+        d = lambda a, b: float(np.sqrt(max(0, 2 - 2 * float(x[a] @ x[b]))))
+        assert r not in picks and len(set(picks)) == len(picks) and picks == sorted(picks, key=lambda v: d(r, v))
+        assert all(V.ALPHA * d(a, b) > d(r, b) - 1e-3 for i, b in enumerate(picks) for a in picks[:i])
+
+
+def test_two_levels_of_centres():
+    x = unit(clumps(40, 30, 0, dim=16, seed=6, noise=0.2))
+    c = V.Centres(x, 60, flat=10)
+    assert c.top is not None and 40 <= c.base[-1] <= 90
+    near = c.nearest(x, 3)
+    every = np.concatenate(c.groups)
+    best = (x @ every.T).argmax(axis=1)
+    assert near.shape == (len(x), 3) and (np.diff(near, axis=1) > 0).all() and np.mean((near == best[:, None]).any(axis=1)) > 0.95
+    assert np.array_equal(V.Centres(x, 2).nearest(x, 3), np.tile([0, 1], (len(x), 1)))
+
+
+def test_rare_pairs_among_many(spark):
+    rng = np.random.default_rng(12)
+    x = rng.normal(size=(20_000, 24))
+    x[:300] = x[300:600] + rng.normal(size=(300, 24)) * 0.15
+    rows = [(i, v) for i, v in enumerate(x.tolist())]
+    df, report = spark.createDataFrame([(i, v, 0) for i, v in rows], SCHEMA), {}
+    got = {r["vec_id"]: r["n_links"] for r in V.near_vectors(df, report=report).collect()}
+    u = unit(x.astype(np.float32).astype(np.float64))
+    want = {i: 0 for i in range(len(u))}
+    for a in range(0, len(u), 2000):
+        for i, n in enumerate((u[a : a + 2000] @ u.T >= 0.9).sum(axis=1) - 1):
+            want[a + i] = int(n)
+    assert sum(want.values()) > 300 and all(got[i] <= want[i] for i in want)
+    assert sum(got.values()) >= 0.98 * sum(want.values())
+    assert report["there"] >= 50 and report["found"] >= V.RECALL * report["there"]
+
+
+def test_low_recall_raises(spark, monkeypatch):
+    import pytest
+
+    monkeypatch.setattr(V, "_search", lambda shards, threshold: shards.selectExpr("uid", "0L as n", "0L as k", "uid as root").distinct())
+    df = spark.createDataFrame([(i, v, 0) for i, v in enumerate(clumps(4, 4, 20))], SCHEMA)
+    with pytest.raises(RuntimeError, match="audited links"):
+        V.near_vectors(df)
 
 
 def test_sql_against_brute_force():
