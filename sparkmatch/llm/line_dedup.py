@@ -113,8 +113,9 @@ def line_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     if long_words is not None and run > 1:
         found = found.unionByName(repeated_long_runs(docs, id_col, text_col, run, long_words))
     gone = found.groupBy(F.col("id").alias("gid"), F.col("th").alias("gth")).agg(F.collect_list(F.struct("start", "len")).alias("starts"))
+    # one plan at every size: no switch to a broadcast while the runs are few
     here = docs.select(F.struct("*").alias("row"), F.col(id_col).alias("id"), F.col(text_col).alias("body"), F.xxhash64(text_col).alias("th"))
-    joined = here.join(gone, F.col("id").eqNullSafe(F.col("gid")) & (F.col("th") == F.col("gth")), "left")
+    joined = here.join(gone.hint("merge"), F.col("id").eqNullSafe(F.col("gid")) & (F.col("th") == F.col("gth")), "left")
     covered = F.array_distinct(F.flatten(F.transform("starts", lambda s: F.sequence(s["start"], s["start"] + s["len"] - 1))))
     n = F.when(F.col("body").isNull(), 0).otherwise(F.size(_lines(F.col("body"))))
     kept = F.array_except(F.sequence(F.lit(0), n - 1), F.col("covered"))
