@@ -535,12 +535,15 @@ def repeated_ranges(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     files = -(-seen["rows"] // ROWS_PER_FILE)
     distinct = durable(kept.groupBy(*keys, "windows", "offset").agg(
         F.count(F.lit(1)).alias("n"), F.min(F.struct("id", "th", "first")).alias("rep")), files=files)
-    crowded = distinct.groupBy("unit", "anchor").agg(F.count(F.lit(1)).alias("contexts")).filter(F.col("contexts") > hot_contexts).select("unit", "anchor", F.lit(True).alias("hot"))
+    crowded = durable(distinct.groupBy("unit", "anchor").agg(F.count(F.lit(1)).alias("contexts")).filter(F.col("contexts") > hot_contexts).select("unit", "anchor", F.lit(True).alias("hot")), files=files)
     wanted = distinct.join(crowded, ["unit", "anchor"], "left").withColumn("hot", F.coalesce("hot", F.lit(False)))
     size = (F.col("windows") + _per_unit([u.depth for u in units])) * _per_unit([u.width for u in units])
     total = distinct.agg(F.coalesce(F.sum(size), F.lit(0))).first()[0]
-    decided = durable(_decide(_contexts(docs, wanted, id_col, text_col, units), max(1, -(-int(total) // BIN_BYTES)), units))  # ends the shuffles behind it
+    contexts = durable(_contexts(docs, wanted, id_col, text_col, units), codec="zstd")  # ends the shuffles behind it
     release(distinct)
+    release(crowded)
+    decided = durable(_decide(contexts, max(1, -(-int(total) // BIN_BYTES)), units))
+    release(contexts)
     found = durable(kept.join(decided, keys).select("id", "th", "unit", (F.col("first") + F.col("a")).alias("a"), (F.col("first") + F.col("b")).alias("b")), files=files)
     release(kept)
     release(decided)
