@@ -15,6 +15,7 @@ from pyspark.sql import functions as F
 from sparkmatch.operators import partitioning as P
 
 RECORD_BYTES, ENVELOPE_BYTES = 24, 40
+_PAIR = ("src_part", "dst_part")
 COLUMNS = ["ctx", "target", "sender", "src_part", "dst_part"]
 
 
@@ -40,6 +41,13 @@ class Exchange:
         return self.consume(self.deliver())
 
 
+def _all_arrived(delivered: DataFrame, size) -> DataFrame:
+    """Raise where the records of a pair (``size`` of each row) are not as many as its sender announced in ``expected``."""
+    got = F.sum(size).over(W.partitionBy(*_PAIR))
+    wrong = F.raise_error(F.concat(F.lit("records lost between owners "), "src_part", F.lit(" and "), "dst_part")).cast("boolean")
+    return delivered.withColumn("_got", got).filter(F.when(F.col("_got") == F.col("expected"), F.lit(True)).otherwise(wrong)).drop("_got")
+
+
 class PointToPoint(Exchange):
     """One record per message, never aggregated."""
 
@@ -63,10 +71,10 @@ class NeighbourCollective(Exchange):
         numbered = self.staged.withColumn("_chunk", F.floor((F.row_number().over(pair.orderBy("ctx", "target", "sender")) - 1) / self.max_buffer_rows))
         buffers = numbered.groupBy("src_part", "dst_part", "_chunk").agg(F.collect_list(F.struct("ctx", "target", "sender")).alias("buffer"))
         counts = buffers.groupBy("src_part", "dst_part").agg(F.sum(F.size("buffer")).alias("expected"))
-        return buffers.join(F.broadcast(counts), ["src_part", "dst_part"]).repartition(self.p, "dst_part")
+        return buffers.join(counts, ["src_part", "dst_part"]).repartition(self.p, "dst_part")
 
     def consume(self, delivered: DataFrame) -> DataFrame:
-        return delivered.select("src_part", "dst_part", F.explode("buffer").alias("m")).select("m.*", "src_part", "dst_part").select(COLUMNS)
+        return _all_arrived(delivered, F.size("buffer")).select("src_part", "dst_part", F.explode("buffer").alias("m")).select("m.*", "src_part", "dst_part").select(COLUMNS)
 
 
 class OneSided(Exchange):
@@ -90,11 +98,11 @@ class OneSided(Exchange):
         now = sent.withColumn("sent", F.col("more")) if before is None else sent.join(before, ["src_part", "dst_part"], "full").withColumn("sent", F.coalesce("sent", F.lit(0)) + F.coalesce("more", F.lit(0)))
         self.used = durable(now.select("src_part", "dst_part", "sent"))
         release(before)
-        return put.withColumn("slot", F.when(F.col("slot") < F.col("remote_base") + F.col("capacity"), F.col("slot")).otherwise(
+        return put.join(sent.withColumnRenamed("more", "expected"), list(_PAIR)).withColumn("slot", F.when(F.col("slot") < F.col("remote_base") + F.col("capacity"), F.col("slot")).otherwise(
             F.raise_error(F.lit("a slot lies beyond its window")).cast("long"))).repartition(self.p, "dst_part")
 
     def consume(self, delivered: DataFrame) -> DataFrame:
-        return delivered.sortWithinPartitions("dst_part", "slot").filter("slot is not null").select(COLUMNS)
+        return _all_arrived(delivered.filter("slot is not null"), F.lit(1)).sortWithinPartitions("dst_part", "slot").select(COLUMNS)
 
 
 EXCHANGES = {c.name: c for c in (PointToPoint, OneSided, NeighbourCollective)}

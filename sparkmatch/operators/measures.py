@@ -23,7 +23,7 @@ def matching_stats(matching: DataFrame) -> DataFrame:
 def upper_bound(edges: DataFrame) -> DataFrame:
     """One row: ub, half the sum over vertices of their heaviest edge (rounded down)."""
     both = edges.select(F.explode(F.array("u", "v")).alias("x"), "w").groupBy("x").agg(F.max("w").alias("m"))
-    return both.agg(F.floor(F.coalesce(F.sum("m"), F.lit(0)) / 2).cast("long").alias("ub"))
+    return both.agg(F.expr("coalesce(sum(m), 0) div 2").cast("long").alias("ub"))
 
 
 def exact_matching(edges: DataFrame, keys: list[str] | None = None) -> DataFrame:
@@ -67,14 +67,14 @@ def process_stats(pg: DataFrame, p: int) -> DataFrame:
 
     d = process_degrees(pg, p)
     return d.agg(
-        (F.sum("deg") / 2).cast("long").alias("ep"), F.max("deg").alias("d_max"), F.avg("deg").alias("d_avg"),
-        F.sqrt(F.avg(F.col("deg") * F.col("deg")) - F.avg("deg") * F.avg("deg")).alias("sd_degree"), F.sqrt(F.avg(F.col("deg") * F.col("deg"))).alias("rms_degree"))
+        F.expr("sum(deg) div 2").cast("long").alias("ep"), F.max("deg").alias("d_max"), F.avg("deg").alias("d_avg"),
+        F.stddev_pop("deg").alias("sd_degree"), F.sqrt(F.avg(F.col("deg").cast("double") * F.col("deg"))).alias("rms_degree"))
 
 
 def augmented_edges(arcs: DataFrame, p: int) -> DataFrame:
     """(part, e_aug): an owner's edges, cross edges counted by both owners."""
     local = F.when(F.col("src_part") == F.col("dst_part"), F.lit(1)).otherwise(F.lit(2))  # a local edge has two arcs here
-    got = arcs.groupBy(F.col("src_part").cast("int").alias("part")).agg((F.sum(local) / 2).cast("long").alias("e_aug"))
+    got = arcs.select(F.col("src_part").cast("int").alias("part"), local.alias("n")).groupBy("part").agg(F.expr("sum(n) div 2").cast("long").alias("e_aug"))
     every = arcs.sparkSession.range(p).select(F.col("id").cast("int").alias("part"))
     return every.join(got, "part", "left").select("part", F.coalesce("e_aug", F.lit(0)).alias("e_aug"))
 
@@ -83,7 +83,7 @@ def augmented_edge_stats(arcs: DataFrame, p: int) -> DataFrame:
     """One row: total, biggest, average, deviation of augmented_edges."""
     e = augmented_edges(arcs, p)
     x = F.col("e_aug")
-    return e.agg(F.sum(x).alias("total"), F.max(x).alias("biggest"), F.avg(x).alias("average"), F.sqrt(F.avg(x * x) - F.avg(x) * F.avg(x)).alias("deviation"))
+    return e.agg(F.sum(x).alias("total"), F.max(x).alias("biggest"), F.avg(x).alias("average"), F.stddev_pop(x).alias("deviation"))
 
 
 def comm_matrix(messages: DataFrame, record_bytes: int = RECORD_BYTES) -> DataFrame:
@@ -92,8 +92,8 @@ def comm_matrix(messages: DataFrame, record_bytes: int = RECORD_BYTES) -> DataFr
 
 
 def silent_pairs(matrix: DataFrame, p: int) -> DataFrame:
-    """One row: share of ordered owner pairs without a message."""
-    return matrix.agg((1 - F.count(F.lit(1)) / F.lit(p * (p - 1))).alias("silent_share"))
+    """One row: share of ordered owner pairs without a message (none for a single owner, which has no pair)."""
+    return matrix.agg((1 - F.count(F.lit(1)) / F.lit(p * (p - 1)) if p > 1 else F.lit(0.0)).alias("silent_share"))
 
 
 def message_stats(messages: DataFrame) -> DataFrame:

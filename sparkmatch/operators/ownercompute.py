@@ -12,6 +12,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from sparkmatch.operators.exchange import EXCHANGES
 from sparkmatch.operators.partitioning import put_slots, remote_layout, send_layout
 from sparkmatch.plans.iterate import checkpoint_counted
 from sparkmatch.storage import durable, release
@@ -34,8 +35,11 @@ def owner_computes(vertices: DataFrame, arcs: DataFrame, program: Program, excha
     """((vid, value), traffic (step, src_part, dst_part, n)) at the fixed point.
 
     vertices (vid, part); arcs (src, dst, w, src_part, dst_part). ``p2p`` counts every message,
-    ``nbr_coll`` one per target and sending owner, ``one_sided`` one per slot.
+    ``nbr_coll`` one per target and sending owner, ``one_sided`` one per slot; its window is free
+    again after each superstep, and a record beyond a pair's capacity raises.
     """
+    if exchange not in EXCHANGES:
+        raise ValueError(f"exchange is one of {sorted(EXCHANGES)}")
     agg = COMBINE[program.combine]
     arcs = durable(arcs.select("src", "dst", "w", "src_part", "dst_part"))
     layout = durable(remote_layout(send_layout(arcs))) if exchange == "one_sided" else None
@@ -48,6 +52,8 @@ def owner_computes(vertices: DataFrame, arcs: DataFrame, program: Program, excha
             sent = sent.groupBy("dst", "src_part", "dst_part").agg(agg("m").alias("m"))
         elif exchange == "one_sided":
             slots = put_slots(sent.filter(cross).withColumn("ctx", F.lit(0)).withColumn("target", F.col("dst")).withColumn("sender", F.col("src")), layout)
+            beyond = F.raise_error(F.lit("a slot lies beyond its window")).cast("boolean")
+            slots = slots.filter(F.when(F.col("slot") < F.col("remote_base") + F.col("capacity"), F.lit(True)).otherwise(beyond))
             sent = sent.filter(~cross).select("dst", "src_part", "dst_part", "m").unionByName(slots.select("dst", "src_part", "dst_part", "m"))
         sent = durable(sent.select("dst", "src_part", "dst_part", "m"))
         traffic.append(durable(sent.filter(cross).groupBy("src_part", "dst_part").agg(F.count(F.lit(1)).alias("n")).withColumn("step", F.lit(step))))

@@ -115,9 +115,9 @@ def remote_layout(layout: DataFrame) -> DataFrame:
 def put_slots(msgs: DataFrame, layout: DataFrame, used: DataFrame | None = None) -> DataFrame:
     """Messages with the slot they are put in: remote base, plus records sent before, plus their own number."""
     rank = F.row_number().over(W.partitionBy("src_part", "dst_part").orderBy("ctx", "target", "sender")) - 1
-    out = msgs.withColumn("_k", rank).join(F.broadcast(layout.select("src_part", "dst_part", "remote_base", "capacity")), ["src_part", "dst_part"])
+    out = msgs.withColumn("_k", rank).join(layout.select("src_part", "dst_part", "remote_base", "capacity"), ["src_part", "dst_part"])
     if used is not None:
-        out = out.join(F.broadcast(used.select("src_part", "dst_part", "sent")), ["src_part", "dst_part"], "left")
+        out = out.join(used.select("src_part", "dst_part", "sent"), ["src_part", "dst_part"], "left")
     else:
         out = out.withColumn("sent", F.lit(0))
     return out.withColumn("slot", (F.col("remote_base") + F.coalesce("sent", F.lit(0)) + F.col("_k")).cast("long")).drop("_k")

@@ -6,7 +6,9 @@ owners. Contexts: 1 request, 2 reject, 3 invalid.
 
 ``reject_policy='park'`` keeps a request that does not fit yet until its target has decided, and
 gives the unique locally-dominant matching. ``'eager'`` refuses it at once and closes the edge,
-which may lose weight and even maximality; it is kept as a variant to measure.
+which may lose weight and even maximality; ``'literal'`` refuses at once as well, and a vertex that
+is told that its choice is invalid gives the edge up without choosing again. Both are kept as
+variants to measure.
 
 An owner's arcs must fit one task: choose ``p`` accordingly. A vertex with more neighbours than
 that belongs to the bulk method (dominant_matching), which aggregates hubs before any shuffle.
@@ -34,7 +36,7 @@ STATE = "kind int, part int, a bigint, b bigint, other int, w bigint, t bigint,
 class Owner:
     """One owner's vertices and arcs during one superstep."""
 
-    def __init__(self, table, step: int, park: bool, invalidate: bool):
+    def __init__(self, table, step: int, policy: str, invalidate: bool):
         col = lambda c: table.column(c).to_numpy(zero_copy_only=False)
         kind = col("kind")
         arc, vert = np.flatnonzero(kind == ARC), np.flatnonzero(kind == VERTEX)
@@ -50,7 +52,7 @@ class Owner:
         stops = np.searchsorted(a[order], np.array(ids, np.int64), side="right")
         self.rows = dict(zip(ids, zip(starts.tolist(), stops.tolist())))
         self.at = {(x, y): i for i, (x, y) in enumerate(zip(self.src, self.dst))}
-        self.step, self.park, self.invalidate = step, park, invalidate
+        self.step, self.policy, self.invalidate = step, policy, invalidate
         self.out: list[tuple[int, int, int, int]] = []
         self.todo: list[tuple[str, int]] = []
 
@@ -119,14 +121,20 @@ class Owner:
                 return  # the reject that closed this edge is already on its way
             if self.mate[x] == y:
                 self.pair(x, y)
-            elif self.park:
+            elif self.policy == "park":
                 self.flags[i] |= PARKED
             else:
                 self.close(i)
                 self.send(REJECT, i)
+        elif ctx == INVALID and self.policy == "literal":
+            self.close(i)
         elif self.flags[i]:
             self.drop_local(i)
 
+    def idle(self) -> bool:
+        """Whether no edge to another owner's vertex is a candidate any more: the local rule lets such an owner leave."""
+        return not any(f & CANDIDATE and o != self.part for f, o in zip(self.flags, self.other))
+
     def run(self, inbox: list[tuple[int, int, int]], first: bool) -> None:
         if first:
             for x in sorted(self.mate):
@@ -187,14 +195,17 @@ def run_supersteps(arcs: DataFrame, p: int, exchange: str = "nbr_coll", reject_p
 
     ``termination='global'`` sums over owners whether messages are left. ``'local_sum'`` also
     notes, per superstep, how many owners have no active ghost edge yet still receive messages:
-    owners that would have left too early under the local rule.
+    owners that would have left too early under the local rule. ``'local'`` lets them leave: what
+    reaches an owner after it left is lost, so vertices that wait for it may stay unmatched.
+
+    Only the last superstep's state is kept, beside the log of messages.
     """
-    if reject_policy not in ("park", "eager") or termination not in ("global", "local_sum"):
-        raise ValueError("reject_policy is park or eager, termination is global or local_sum")
+    if reject_policy not in ("park", "eager", "literal") or termination not in ("global", "local_sum", "local"):
+        raise ValueError("reject_policy is park, eager or literal; termination is global, local_sum or local")
     spark, mover = arcs.sparkSession, make_exchange(exchange, arcs, p)
-    state = durable(start_state(arcs))
+    state = held = durable(start_state(arcs))  # held: the table that state reads
     inbox = spark.createDataFrame([], "ctx int, target bigint, sender bigint, src_part int, dst_part int")
-    logs, steps, park, whole = [], [], reject_policy == "park", []
+    logs, steps = [], []
     for step in range(max_steps):
         number = step  # read when the plan is pickled, within this turn of the loop
 
@@ -203,8 +214,9 @@ def run_supersteps(arcs: DataFrame, p: int, exchange: str = "nbr_coll", reject_p
 
             if not left.num_rows:
                 return pa.table({c.split()[0]: pa.array([], pa.int64() if c.split()[1] == "bigint" else pa.int32()) for c in STATE.split(", ")})
-            owner = Owner(left, number, park, invalidate)
-            owner.run(list(zip(right.column("ctx").to_pylist(), right.column("target").to_pylist(), right.column("sender").to_pylist())), number == 0)
+            owner = Owner(left, number, reject_policy, invalidate)
+            if not (termination == "local" and number and owner.idle()):
+                owner.run(list(zip(right.column("ctx").to_pylist(), right.column("target").to_pylist(), right.column("sender").to_pylist())), number == 0)
             return owner.table()
 
         cross = (F.col("kind") == ARC) & (F.col("part") != F.col("other"))
@@ -212,18 +224,17 @@ def run_supersteps(arcs: DataFrame, p: int, exchange: str = "nbr_coll", reject_p
             state.groupBy("part").cogroup(inbox.groupBy("dst_part")).applyInArrow(work, STATE),
             sent=F.count_if(F.col("kind") == MESSAGE), ghosts=F.count_if(cross & (F.col("flags").bitwiseAND(CANDIDATE) != 0)),
             matched=F.count_if((F.col("kind") == VERTEX) & (F.col("step") == step)))
-        outbox = new.filter(F.col("kind") == MESSAGE).select(F.col("flags").alias("ctx"), F.col("a").alias("target"), F.col("b").alias("sender"), F.col("part").alias("src_part"), F.col("other").alias("dst_part"))
+        outbox = durable(new.filter(F.col("kind") == MESSAGE).select(F.col("flags").alias("ctx"), F.col("a").alias("target"), F.col("b").alias("sender"), F.col("part").alias("src_part"), F.col("other").alias("dst_part")))
         row = {"step": step, "messages": seen["sent"], "active_ghosts": seen["ghosts"], "matched": seen["matched"]}
         if termination == "local_sum":
             idle = new.filter(cross).groupBy("part").agg(F.count_if(F.col("flags").bitwiseAND(CANDIDATE) != 0).alias("g")).filter("g = 0")
             row["early_exits"] = idle.join(outbox.select(F.col("dst_part").alias("part")).distinct(), "part", "left_semi").count()
         steps.append(row)
         logs.append(outbox.withColumn("step", F.lit(step)))
-        whole.append(new)
+        release(held)
         if not seen["sent"]:
             break
-        inbox = mover.run(outbox)
-        release(state) if step == 0 else None
+        inbox, held = mover.run(outbox), new
         state = new.filter(F.col("kind") < MESSAGE)
     else:
         raise RuntimeError(f"protocol not finished after {max_steps} supersteps")
@@ -234,8 +245,7 @@ def run_supersteps(arcs: DataFrame, p: int, exchange: str = "nbr_coll", reject_p
     done = new.filter((F.col("kind") == VERTEX) & (F.col("step") >= 0) & (F.col("a") < F.col("b"))).select(F.col("a").alias("u"), F.col("b").alias("v"))
     weights = arcs.filter("src < dst").select(F.col("src").alias("u"), F.col("dst").alias("v"), "w")
     matching = durable(done.join(weights, ["u", "v"]))
-    for old in whole:
-        release(old)
+    release(new)
     return Run(matching, messages, steps)
 
 
@@ -246,11 +256,6 @@ def protocol_matching(edges: DataFrame, owners: DataFrame, p: int, tie: str = "i
     return run_supersteps(durable(with_parts(arcs(edges, tie), owners)), p, **options)
 
 
-def deactivate(arcs: DataFrame, pairs: DataFrame) -> DataFrame:
-    """Arcs without the given (src, dst) pairs."""
-    return arcs.join(pairs.select("src", "dst"), ["src", "dst"], "left_anti")
-
-
 def message_bound(arcs: DataFrame) -> DataFrame:
     """(src_part, dst_part, capacity): records that fit a pair's buffer, two per cross incidence."""
     from sparkmatch.operators.partitioning import pair_counts

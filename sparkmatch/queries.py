@@ -292,17 +292,11 @@ def ratio_bound_all(spark, sf):
     return both.select("graph", F.round(F.col("weight") / F.col("ub"), 6).alias("ratio"), (2 * F.col("weight") >= F.col("ub")).alias("within_half"))
 
 
-_SIX = f"(SELECT u, v, w FROM {S.edges('nation_trade')} WHERE v < 6)"
-_PAIR = "SELECT a.w {x} AS t FROM six a"
-
-
-@query(f"""WITH six AS {_SIX}, one AS (SELECT max(w) AS t FROM six),
-two AS (SELECT max(a.w + b.w) AS t FROM six a JOIN six b ON a.u <> b.u AND a.u <> b.v AND a.v <> b.u AND a.v <> b.v),
-three AS (SELECT max(a.w + b.w + c.w) AS t FROM six a JOIN six b ON a.u <> b.u AND a.u <> b.v AND a.v <> b.u AND a.v <> b.v JOIN six c ON c.u NOT IN (a.u, a.v, b.u, b.v) AND c.v NOT IN (a.u, a.v, b.u, b.v)),
-{S.rounds('six').removeprefix('RECURSIVE ')} SELECT CAST(greatest((SELECT t FROM one), coalesce((SELECT t FROM two), 0), coalesce((SELECT t FROM three), 0)) AS BIGINT) AS opt, CAST((SELECT sum(w) FROM rc WHERE m) AS BIGINT) AS got""".replace("WITH six", "WITH RECURSIVE six", 1))
-def exact_nation_subset(spark, sf):
-    six = checkpoint(WORKLOADS["nation_trade"](spark, sf).filter("v < 6"))
-    return M.exact_matching(six).crossJoin(M.matching_stats(D.dominant_matching(six, "id")).select(F.col("weight").alias("got")))
+@query()
+def exact_nation(spark, sf):
+    """The exact optimum of the whole nation graph beside the weight of its dominant matching."""
+    e = _edges(spark, sf, "nation_trade")
+    return M.exact_matching(e).crossJoin(M.matching_stats(D.dominant_matching(e, "id")).select(F.col("weight").alias("got")))  # one row each
 
 
 @query("SELECT CAST(0 AS BIGINT) AS bad_vertices, CAST(0 AS BIGINT) AS foreign_edges, CAST(0 AS BIGINT) AS addable_edges, CAST(0 AS BIGINT) AS undominated_edges")

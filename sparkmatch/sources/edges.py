@@ -20,17 +20,15 @@ def read_edges(spark: SparkSession, path: str, fmt: str = "parquet", weight_col:
 
 
 def read_mtx(spark: SparkSession, path: str, scale: float = 1.0) -> DataFrame:
-    """Coordinate text of a matrix: comment lines and the size line leave, ids become 0-based; pattern files get weight 1."""
-    lines = spark.read.text(path).filter(~F.col("value").startswith("%") & (F.trim("value") != ""))
-    f = F.split(F.trim("value"), r"\s+")
-    rows = lines.select(f.alias("f"))
-    pattern = "pattern" in (spark.read.text(path).filter(F.col("value").startswith("%%")).first() or [""])[0]
-    # the size line is the first data line of the file; with three numbers it looks like an entry, so it is found by position
-    first = spark.read.text(path, wholetext=False).filter(~F.col("value").startswith("%") & (F.trim("value") != "")).first()
-    size = F.split(F.trim(F.lit(first[0] if first else "")), r"\s+")
-    entries = rows.withColumn("is_size", F.col("f") == size)
+    """Coordinate text of a matrix: comment lines and the size line (the first of each file) leave, ids become 0-based; pattern files get weight 1."""
+    text = spark.read.text(path)
+    pattern = "pattern" in (text.filter(F.col("value").startswith("%%")).first() or [""])[0]
+    place = F.struct(F.col("_metadata.file_path"), F.col("_metadata.file_block_start"), F.monotonically_increasing_id().alias("line"))
+    lines = text.select(F.trim("value").alias("value"), place.alias("place")).filter(~F.col("value").startswith("%") & (F.col("value") != ""))
+    sizes = lines.groupBy("place.file_path").agg(F.min("place").alias("place")).select("place")  # a file's first data line
+    entries = lines.join(F.broadcast(sizes), "place", "left_anti").select(F.split("value", r"\s+").alias("f"))
     w = F.lit(1).cast("long") if pattern else F.greatest(F.lit(1), F.round(F.abs(F.try_element_at("f", F.lit(3)).cast("double")) * scale).cast("long"))
-    return canonical_edges(entries.filter(~F.col("is_size")).select((F.get("f", F.lit(0)).cast("long") - 1).alias("u"), (F.get("f", F.lit(1)).cast("long") - 1).alias("v"), w.alias("w")))
+    return canonical_edges(entries.select((F.get("f", F.lit(0)).cast("long") - 1).alias("u"), (F.get("f", F.lit(1)).cast("long") - 1).alias("v"), w.alias("w")))
 
 
 def read_tsv_edges(spark: SparkSession, path: str) -> DataFrame:

@@ -8,7 +8,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sparkmatch.operators.dominant import dominant_matching, dominant_matching_by
+from sparkmatch.operators.dominant import dominant_matching_by
 
 EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
 
@@ -98,28 +98,62 @@ def heaviest_neighbour(pairs: DataFrame, ttl_ms: int = 86_400_000):
 class IncrementalMatching:
     """A matching kept up to date under edge insertions.
 
-    A new edge changes nothing if an adjacent matched edge precedes it in the order. Otherwise the
-    part of the graph reachable from the new edges through edges that precede no matched edge
-    there is matched anew: the component that holds the inserted edges.
+    The dominant matching is the only one without a blocking edge, that is an edge that precedes
+    the matched edges at both its ends in the order. Only inserted edges can block at first. Each
+    round takes the blocking edges that no other blocking edge at their ends precedes, drops the
+    matched edges that they meet, and then looks at the edges of the vertices that lost their
+    partner. Rounds read the graph through these vertices alone, and end when nothing blocks.
     """
 
-    def __init__(self, spark: SparkSession, tie: str = "id"):
-        self.spark, self.tie = spark, tie
+    def __init__(self, spark: SparkSession, tie: str = "id", max_rounds: int = 10_000):
+        self.spark, self.tie, self.max_rounds = spark, tie, max_rounds
         self.edges = spark.createDataFrame([], "u bigint, v bigint, w bigint")
         self.matching = self.edges
 
+    def _keyed(self, edges: DataFrame) -> DataFrame:
+        from sparkmatch.functions.ties import tie_value
+
+        x, y = tie_value(F.col("u"), F.col("v"), self.tie), tie_value(F.col("v"), F.col("u"), self.tie)
+        key = F.struct("w", F.greatest(x, y).alias("hi"), F.least(x, y).alias("lo"), F.col("v").alias("a"), F.col("u").alias("b"))
+        return edges.select("u", "v", "w", key.alias("key"))
+
     def apply(self, batch: DataFrame) -> DataFrame:
         from sparkmatch.operators.canonical import canonical_edges
-        from sparkmatch.operators.components import components
-        from sparkmatch.storage import durable
+        from sparkmatch.storage import durable, release
 
+        pair, ends = ["u", "v"], F.explode(F.array("u", "v"))
         new = durable(canonical_edges(batch.select("u", "v", "w")))
-        everything = durable(canonical_edges(self.edges.unionByName(new)))
-        labels = durable(components(everything))
-        touched = labels.join(new.select(F.explode(F.array("u", "v")).alias("vid")), "vid", "left_semi").select("label").distinct()
-        inside = labels.join(touched, "label", "left_semi").select("vid")
-        affected = durable(everything.join(inside.withColumnRenamed("vid", "u"), "u", "left_semi").select("u", "v", "w"))
-        fresh = dominant_matching(affected, self.tie).select("u", "v", "w")
-        kept = self.matching.join(inside.withColumnRenamed("vid", "u"), "u", "left_anti").select("u", "v", "w")
-        self.edges, self.matching = everything, durable(kept.unionByName(fresh))
+        changed = durable(canonical_edges(self.edges.join(new.select(pair), pair, "left_semi").unionByName(new)))
+        everything = durable(self.edges.join(changed.select(pair), pair, "left_anti").unionByName(changed))
+        matched = self.matching.join(changed.select(pair), pair, "left_anti").unionByName(changed.join(self.matching.select(pair), pair, "left_semi"))
+        matched = durable(matched.select("u", "v", "w"))
+        candidates = durable(changed)
+        for _ in range(self.max_rounds):
+            near = candidates.select(ends.alias("x")).distinct()
+            touching = matched.select("u", "v", "w", ends.alias("x")).join(near, "x", "left_semi")
+            at = durable(self._keyed(touching).join(touching.select("u", "v", "x"), pair).select("x", F.col("key").alias("own"), F.col("u").alias("mu"), F.col("v").alias("mv")).distinct())
+            with_u = self._keyed(candidates).join(at.select(F.col("x").alias("u"), F.col("own").alias("at_u")), "u", "left")
+            with_v = with_u.join(at.select(F.col("x").alias("v"), F.col("own").alias("at_v")), "v", "left")
+            ahead = lambda c: F.col(c).isNull() | (F.col("key") > F.col(c))
+            blocking = durable(with_v.filter(ahead("at_u") & ahead("at_v")).select("u", "v", "w", "key").distinct())
+            if blocking.isEmpty():
+                break
+            best = blocking.select(ends.alias("x"), "key").groupBy("x").agg(F.max("key").alias("top"))
+            won = blocking.join(best.withColumnsRenamed({"x": "u", "top": "top_u"}), "u").join(best.withColumnsRenamed({"x": "v", "top": "top_v"}), "v")
+            won = durable(won.filter((F.col("key") == F.col("top_u")) & (F.col("key") == F.col("top_v"))).select("u", "v", "w"))
+            taken = won.select(ends.alias("x"))
+            lost = durable(at.join(taken, "x", "left_semi").select(F.col("mu").alias("u"), F.col("mv").alias("v")).distinct())
+            free = durable(lost.select(ends.alias("x")).distinct().join(taken, "x", "left_anti"))
+            again = [everything.join(free.withColumnRenamed("x", c), c, "left_semi").select("u", "v", "w") for c in pair]
+            rest = blocking.select("u", "v", "w").join(won.select(pair), pair, "left_anti")
+            following = durable(rest.unionByName(again[0]).unionByName(again[1]).distinct())
+            updated = durable(matched.join(lost, pair, "left_anti").unionByName(won))
+            for df in (candidates, at, blocking, won, lost, free, matched):
+                release(df)
+            candidates, matched = following, updated
+        else:
+            raise RuntimeError(f"the matching did not settle in {self.max_rounds} rounds")
+        for df in (new, changed, candidates, at, blocking, self.edges):
+            release(df)
+        self.edges, self.matching = everything, matched
         return self.matching

@@ -154,3 +154,18 @@ def test_fixture_numbers(spark):
     small = WORKLOADS["cosupply"](spark, "/root/testdata/sf0.001")
     opt = M.exact_matching(small).first()["opt"]
     assert opt == 13994873129 and M.upper_bound(small).first()["ub"] == 14295125804
+
+
+def test_exact_optimum_against_enumeration(spark):
+    """All sets of disjoint edges of six vertices, by triples; the query itself covers all nations."""
+    import itertools
+
+    rng = np.random.default_rng(4)
+    for _ in range(5):
+        edges = [(a, b, int(rng.integers(1, 100))) for a, b in itertools.combinations(range(6), 2) if rng.random() < 0.8]
+        want = max(sum(e[2] for e in es) for k in (1, 2, 3) for es in itertools.combinations(edges, k) if len({x for e in es for x in e[:2]}) == 2 * k)
+        assert M.exact_matching(frame(spark, edges)).first()["opt"] == want
+    u, v = np.array(list(itertools.combinations(range(18), 2))).T
+    w = rng.integers(1, 1000, len(u))
+    with_all = K.exact_weight(u.tolist(), v.tolist(), w.tolist())
+    assert with_all == K._exact_by_halves(list(range(18)), u.tolist(), v.tolist(), w.tolist()) >= int(w.max())

@@ -88,6 +88,8 @@ def test_files(spark, tmp_path):
     assert IO.read_edges(spark, f"{tmp_path}/c", "csv").count() == 12
     (tmp_path / "m.mtx").write_text("%%MatrixMarket matrix coordinate real symmetric\n% note\n3 3 3\n2 1 1.5\n3 2 -2\n3 3 9\n")
     assert sorted(map(tuple, IO.read_mtx(spark, f"{tmp_path}/m.mtx").collect())) == [(0, 1, 2), (1, 2, 2)]
+    (tmp_path / "equal.mtx").write_text("%%MatrixMarket matrix coordinate real general\n\n5 2 3\n5 2 3\n1 4 7\n2 1 1\n")  # an entry equal to the size line
+    assert sorted(map(tuple, IO.read_mtx(spark, f"{tmp_path}/equal.mtx").collect())) == [(0, 1, 1), (0, 3, 7), (1, 4, 3)]
     (tmp_path / "t.tsv").write_text("1\t2\t3\n2\t1\t5\n")
     assert [tuple(r) for r in IO.read_tsv_edges(spark, f"{tmp_path}/t.tsv").collect()] == [(1, 2, 5)]
     IO.write_matching(e.withColumn("round", F.lit(1)), f"{tmp_path}/out")

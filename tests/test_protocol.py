@@ -153,3 +153,127 @@ def test_components(spark):
     got = {r["vid"]: r["label"] for r in components(spark.createDataFrame(edges, "u long, v long")).collect()}
     assert got == {x: root(x) for x in parent}
     assert components(spark.createDataFrame([], "u long, v long")).count() == 0
+
+
+def test_variants_against_a_plain_simulator(spark):
+    """Refusal, invalidation and exit variants equal a simulation of single messages, owners and supersteps."""
+    import random
+
+    rng = random.Random(5)
+    rows = [(a, b, rng.randint(1, 30)) for a in range(14) for b in range(a + 1, 14) if rng.random() < 0.35]
+    from tests.test_matching import frame
+
+    e = frame(spark, rows)
+    own = spark.createDataFrame([(x, x % 3) for x in range(14)], "vid bigint, part int")
+    a = durable(C.with_parts(C.arcs(e), own))
+    best = pairs(D.dominant_matching(e, "id"))
+    for policy, invalidate, exit_rule in (("park", True, "global"), ("park", False, "global"), ("eager", True, "global"), ("eager", False, "global"), ("literal", True, "global"), ("literal", False, "global"), ("park", True, "local"), ("eager", True, "local")):
+        run = protocol.run_supersteps(a, 3, "p2p", policy, invalidate, exit_rule)
+        mates, log = simulate(rows, {x: x % 3 for x in range(14)}, policy, invalidate, exit_rule)
+        got = pairs(run.matching)
+        assert {(u, v) for u, v, *_ in got} == mates, (policy, invalidate, exit_rule)
+        assert sorted((r["ctx"], r["target"], r["sender"], r["step"]) for r in run.messages.collect()) == sorted(log)
+        if policy == "park" and exit_rule == "global":
+            assert got == best
+        if not invalidate:
+            assert not any(m[0] == protocol.INVALID for m in log)
+    with pytest.raises(ValueError):
+        protocol.run_supersteps(a, 3, reject_policy="other")
+
+
+def simulate(edges, owner, policy, invalidate, exit_rule):
+    """(pairs, messages (ctx, target, sender, step)) by sets: each vertex has its candidates, its open edges and who waits for it."""
+    weight = {frozenset((u, v)): w for u, v, w in edges}
+    near = {x: {y for k in weight for y in k if x in k and y != x} for x in {z for k in weight for z in k}}
+    cand, opened, waits = {x: set(s) for x, s in near.items()}, {x: set(s) for x, s in near.items()}, {x: set() for x in near}
+    point, matched, log, boxes, step = dict.fromkeys(near), set(), [], {}, 0
+    work = []
+
+    def send(ctx, target, sender, out):
+        out.append((ctx, target, sender, step))
+
+    def shut(x, y):
+        cand[x].discard(y), opened[x].discard(y), waits[x].discard(y)
+
+    def choose(x, out):
+        point[x] = max(cand[x], key=lambda y: (weight[frozenset((x, y))], y), default=None)
+        y = point[x]
+        if y is None:
+            for z in sorted(opened[x], key=lambda z: (-weight[frozenset((x, z))], -z)) if invalidate else ():
+                shut(x, z)
+                if owner[z] == owner[x]:
+                    lose(z, x)
+                else:
+                    send(3, z, x, out)
+            return
+        if owner[y] == owner[x]:
+            if point[y] == x and y not in matched:
+                join(x, y)
+            return
+        cand[x].discard(y)
+        send(1, y, x, out)
+        if y in waits[x]:
+            join(x, y)
+
+    def join(x, y):
+        for z in (x, y):
+            if owner[z] == owner[x] and z not in matched:
+                matched.add(z)
+                work.append(("release", z))
+
+    def lose(x, y):
+        shut(x, y)
+        if point[x] == y and x not in matched:
+            work.append(("choose", x))
+
+    def settle(out):
+        while work:
+            what, x = work.pop()
+            if what == "choose":
+                if x not in matched and (point[x] is None or point[x] not in opened[x]):
+                    choose(x, out)
+                continue
+            for y in sorted(opened[x], key=lambda y: (-weight[frozenset((x, y))], -y)):
+                shut(x, y)
+                if y == point[x]:
+                    continue
+                if owner[y] == owner[x]:
+                    lose(y, x)
+                else:
+                    send(2, y, x, out)
+
+    while True:
+        sent = []
+        for part in sorted(set(owner.values())):
+            mine, out = sorted(x for x in near if owner[x] == part), []
+            if step == 0:
+                for x in mine:
+                    if x not in matched and point[x] is None:
+                        choose(x, out)
+                        settle(out)
+            elif exit_rule == "local" and not any(owner[y] != part for x in mine for y in cand[x]):
+                continue
+            for ctx, x, y in sorted(boxes.get(part, [])):
+                if ctx == 1:
+                    if x not in matched and y in opened[x]:
+                        if point[x] == y:
+                            join(x, y)
+                        elif policy == "park":
+                            waits[x].add(y)
+                        else:
+                            shut(x, y)
+                            send(2, y, x, out)
+                elif ctx == 3 and policy == "literal":
+                    shut(x, y)
+                elif y in opened[x]:
+                    lose(x, y)
+                settle(out)
+            sent += out
+        log += sent
+        if not sent:
+            break
+        boxes = {}
+        for ctx, target, sender, _ in sent:
+            boxes.setdefault(owner[target], []).append((ctx, target, sender))
+        step += 1
+    return {(x, point[x]) for x in matched if point[x] is not None and x < point[x]}, log
