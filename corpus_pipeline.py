@@ -35,12 +35,16 @@ def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 
 def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keep the document with the smallest id of each near-duplicate group; rows with equal ids are one document, of which the smallest text stays."""
-    docs = docs.select(COLUMNS)
-    groups = golay_simhash.near_groups(docs)
-    chosen = groups.filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("kept_id")).distinct()
-    kept = docs.join(chosen, docs["doc_id"].eqNullSafe(chosen["kept_id"]), "left_semi")
-    return kept.groupBy("doc_id").agg(F.min(F.struct("text", "lang", "source", "n_chars")).alias("r")).select("doc_id", "r.*").select(COLUMNS)
+    """Keep one document of each near-duplicate group: that with the smallest id, one without an id only if none has one.
+
+    Rows with equal ids or none are documents of their own unless their texts are equal or near.
+    """
+    key = F.struct(F.col("doc_id").isNull().alias("unnamed"), "doc_id", F.xxhash64("text").alias("text_hash"))
+    keyed = docs.select(COLUMNS).withColumn("key", key)
+    groups = golay_simhash.near_groups(keyed, "key")
+    chosen = groups.filter(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("kept")).distinct()
+    kept = keyed.join(chosen, keyed["key"] == chosen["kept"], "left_semi")
+    return kept.groupBy("key").agg(F.min(F.struct("text", "lang", "source", "n_chars")).alias("r")).select("key.doc_id", "r.*").select(COLUMNS)
 
 
 def remove_repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
