@@ -46,3 +46,10 @@ def test_odd_documents(spark):
     for _, stage in C.STAGES:
         empty = durable(stage(spark, empty, ""))
     assert empty.count() == 0
+
+
+def test_one_of_each_group_stays_whatever_the_ids(spark):
+    far = ["the red house stood by the river and the men were free to go home", "eine ganz andere Geschichte von einem Hund und einer Katze im Garten", "la mer et le soleil sur la plage avec les enfants du village"]
+    rows = make_docs(spark, {None: far[0], 5: far[1]}).union(make_docs(spark, {None: far[2], 5: far[0]})).union(make_docs(spark, {5: far[1], 7: far[2], 3: far[2], None: "!"}))
+    got = sorted(((r["doc_id"], r["text"]) for r in C.keep_one_of_each_group(spark, rows, "").collect()), key=repr)
+    assert got == sorted([(5, far[0]), (5, far[1]), (3, far[2]), (None, "!")], key=repr)
