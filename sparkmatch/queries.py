@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from sparkmatch.experiments import PRINTED, PRINTED_BEST, modelled_transports, printed_bench, printed_energy
+from sparkmatch.experiments import PRINTED, PRINTED_BEST, _struct_rows, modelled_transports, printed_bench, printed_energy, traffic
 from sparkmatch.functions.ties import tie_value
 from sparkmatch.operators import canonical as C
 from sparkmatch.operators import dominant as D
@@ -204,7 +204,7 @@ def protocol_eager_handoff(spark, sf):
     """Refusal policies compared: weight, pairs, supersteps and messages."""
     _, _, a = _owned(spark, sf, "handoff")
     out = None
-    for policy in ("park", "eager"):
+    for policy in ("park", "eager", "literal"):
         run = protocol.run_supersteps(a, OWNERS, "p2p", policy)
         row = M.matching_stats(run.matching).crossJoin(M.message_stats(run.messages)).withColumns({"policy": F.lit(policy), "steps": F.lit(len(run.steps))})
         out = row if out is None else out.unionByName(row)
@@ -223,6 +223,15 @@ def invalidation_ablation(spark, sf):
     return out
 
 
+@query(f"SELECT count(*) AS card, CAST(sum(w) AS BIGINT) AS weight, true AS subset_of_global FROM ({S.matching('handoff')})")
+def local_exit_handoff(spark, sf):
+    """Owners that leave by the local rule: with parked requests every pair that they still make is one of the dominant matching."""
+    e, _, a = _owned(spark, sf, "handoff")
+    got = protocol.run_supersteps(a, OWNERS, "nbr_coll", termination="local").matching
+    foreign = got.join(D.dominant_matching(e, "id").select("u", "v"), ["u", "v"], "left_anti")
+    return M.matching_stats(got).crossJoin(foreign.agg((F.count(F.lit(1)) == 0).alias("subset_of_global")))  # one row each
+
+
 @query()
 def exit_rule_handoff(spark, sf):
     """Per superstep: active ghosts, messages, and owners that the local exit rule would have let go too early."""
@@ -248,6 +257,12 @@ def traffic_bytes(spark, sf):
     return match.join(search, ["src_part", "dst_part"], "full")
 
 
+@query()
+def silent_pairs_many_owners(spark, sf, p=128):
+    """Shares of owner pairs that never exchange a message, and the busiest pair, of matching and of breadth-first search with many owners."""
+    return _struct_rows(spark, ["graph", "kind", "messages", "most", "silent_share"], [tuple(r.values()) for r in traffic(spark, sf, ("rmat",), p)])
+
+
 @query()
 def message_stats(spark, sf):
     _, _, a = _owned(spark, sf, "handoff")
@@ -445,6 +460,43 @@ def bandwidth_rcm(spark, sf):
     return _band(*_rcm(spark, sf, "handoff"))
 
 
+@query(f"SELECT src AS vid, row_number() OVER (ORDER BY count(*), src) - 1 AS pos FROM {S.arcs('trade')} GROUP BY src")
+def order_degree_trade(spark, sf):
+    return reorder.order_degree(C.vertices(_edges(spark, sf, "trade")))
+
+
+@query(f"SELECT count(DISTINCT src) AS n, CAST(0 AS BIGINT) AS low, count(DISTINCT src) - 1 AS high, count(DISTINCT src) AS positions FROM {S.arcs('trade')}")
+def order_random_trade(spark, sf):
+    """A random order is a permutation: as many positions as vertices, from 0 on."""
+    pos = reorder.order_random(C.vertices(_edges(spark, sf, "trade")))
+    return pos.agg(F.count("vid").alias("n"), F.min("pos").alias("low"), F.max("pos").alias("high"), F.count_distinct("pos").alias("positions"))
+
+
+@query(f"SELECT u, v, w FROM {S.edges('trade')} ORDER BY w DESC, v DESC, u DESC LIMIT 20")
+def heaviest_edges_trade(spark, sf):
+    """The top 20 edges of the whole graph."""
+    return _edges(spark, sf, "trade").orderBy(F.desc("w"), F.desc("v"), F.desc("u")).limit(20)
+
+
+@query(f"SELECT src AS vid, count(*) AS deg FROM {S.arcs('trade')} GROUP BY src ORDER BY deg DESC, src LIMIT 20")
+def biggest_hubs_trade(spark, sf):
+    return C.vertices(_edges(spark, sf, "trade")).orderBy(F.desc("deg"), "vid").limit(20).select("vid", "deg")
+
+
+@query("SELECT s_suppkey, round(percent_rank() OVER (PARTITION BY s_nationkey ORDER BY s_acctbal), 6) AS rank_in_nation FROM supplier")
+def balance_rank_supplier(spark, sf):
+    w = W.partitionBy("s_nationkey").orderBy("s_acctbal")
+    return load_table(spark, sf, "supplier").select("s_suppkey", F.round(F.percent_rank().over(w), 6).alias("rank_in_nation"))
+
+
+@query("SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, len(json_keys(props)) AS n_keys, CAST(json(props) AS VARCHAR) AS again, CAST(json_extract_string(props, '$.k') AS BIGINT) * 2 AS doubled FROM events")
+def event_props_map(spark, sf):
+    """Event properties as a map: parsed, looked up, transformed and written again."""
+    props = load_table(spark, sf, "events").select("event_id", F.from_json("props", "map<string,bigint>").alias("m"))
+    twice = F.transform_values("m", lambda k, v: v * 2)
+    return props.select("event_id", F.try_element_at("m", F.lit("k")).alias("k"), F.size(F.map_keys("m")).cast("long").alias("n_keys"), F.to_json("m").alias("again"), F.try_element_at(twice, F.lit("k")).alias("doubled"))
+
+
 @query(f"WITH {S.rcm('basket')} SELECT vid, pos FROM pos")
 def rcm_order_basket(spark, sf):
     return _rcm(spark, sf, "basket")[1]
@@ -543,6 +595,22 @@ def edp_table(spark, sf):
     return e.select("graph", "variant", F.round(F.col("kj") * 1000 * F.col("kj") / F.col("kw"), 0).alias("edp"), "printed_edp")
 
 
+def _modelled(spark, sf) -> DataFrame:
+    """(graph, p, variant, seconds): strong scaling of two table graphs and two generated families, from the messages really sent."""
+    return checkpoint(modelled_transports(spark, sf, (("handoff", 4), ("handoff", 16), ("turn_path", 16), ("rgg", 16), ("sbm", 64))).select("graph", "p", "variant", "seconds"))
+
+
+@query()
+def best_version_modelled(spark, sf):
+    """Best variant and its gain over single messages per problem, over modelled times of measured message logs."""
+    return M.best_versions(_modelled(spark, sf))
+
+
+@query()
+def perf_profile_modelled(spark, sf):
+    return M.performance_profile(_modelled(spark, sf))
+
+
 @query()
 def memory_model(spark, sf):
     _, _, a = _owned(spark, sf, "handoff")
@@ -702,8 +770,13 @@ def match_grid_portable(spark, sf):
     return D.dominant_matching(G.grid(spark, 64, 64), "edge_hash_portable")
 
 
+def _bits(spark, sf) -> int:
+    """Size of the generated graphs: the bits of the number of customers, so that they grow with the scale."""
+    return load_table(spark, sf, "customer").count().bit_length()
+
+
 for _short, _make in {
-    "grid": lambda spark: G.grid(spark, 64, 64), "rmat": lambda spark: G.rmat(spark, 10, seed=42), "rgg": lambda spark: G.rgg(spark, 4096),
-    "sbm": lambda spark: G.sbm(spark, 2000, 20), "banded": lambda spark: G.banded(spark, 4096, 32, shuffle_ids=True),
+    "grid": lambda spark, b: G.grid(spark, 1 << (b + 1) // 2, 1 << (b + 1) // 2), "rmat": lambda spark, b: G.rmat(spark, b - 1, seed=42), "rgg": lambda spark, b: G.rgg(spark, 2 << b),
+    "sbm": lambda spark, b: G.sbm(spark, 100 * b, 2 * b), "banded": lambda spark, b: G.banded(spark, 2 << b, 32, shuffle_ids=True),
 }.items():
-    query(None, f"match_{_short}")(lambda spark, sf, make=_make: D.dominant_matching(make(spark), "edge_hash"))
+    query(None, f"match_{_short}")(lambda spark, sf, make=_make: D.dominant_matching(make(spark, _bits(spark, sf)), "edge_hash"))
