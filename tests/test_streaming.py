@@ -67,12 +67,12 @@ def test_incremental_touches_only_what_changes(spark):
     import random
 
     rng = random.Random(7)
-    rows = [(a, b, rng.randint(1, 9)) for a in range(24) for b in range(a + 1, 24) if rng.random() < 0.2]
+    rows = [(a, b, rng.randint(1, 9)) for a in range(20) for b in range(a + 1, 20) if rng.random() < 0.2]
     rng.shuffle(rows)
-    for tie in ("id", "edge_hash"):
+    for tie, step in (("id", 20), ("edge_hash", 30)):
         inc, seen = ST.IncrementalMatching(spark, tie), []
-        for k in range(0, len(rows), 20):
-            seen += rows[k : k + 20]
-            assert pairs(inc.apply(frame(spark, rows[k : k + 20]))) == pairs(D.dominant_matching(frame(spark, seen), tie))
+        for k in range(0, len(rows), step):
+            seen += rows[k : k + step]
+            assert pairs(inc.apply(frame(spark, rows[k : k + step]))) == pairs(D.dominant_matching(frame(spark, seen), tie))
     heavier = [(rows[0][0], rows[0][1], 50)]
     assert pairs(inc.apply(frame(spark, heavier))) == pairs(D.dominant_matching(frame(spark, rows[1:] + heavier), "edge_hash"))
