@@ -41,7 +41,8 @@ def _rewire_smaller(edges: DataFrame, files: int) -> DataFrame:
 
 def _stamp(df: DataFrame) -> tuple:
     digest = F.xxhash64("u", "v")
-    return tuple(df.agg(F.count(F.lit(1)), F.bit_xor(digest), F.sum(F.shiftrightunsigned(digest, 20))).first())
+    high = F.shiftrightunsigned(digest, 20).cast("decimal(18,0)")  # 44 bits each: a long would overflow from 524288 rows on
+    return tuple(df.agg(F.count(F.lit(1)), F.bit_xor(digest), F.sum(high)).first())
 
 
 def components(edges: DataFrame, max_rounds: int = 60, rows: int | None = None) -> DataFrame:
