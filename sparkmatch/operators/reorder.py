@@ -103,8 +103,17 @@ def bandwidth(edges: DataFrame, positions: DataFrame) -> DataFrame:
 
 
 def apply_order(edges: DataFrame, positions: DataFrame) -> DataFrame:
-    """Edges with positions as ids, and the original ids beside them for tie keys that do not change."""
-    return positioned(edges, positions).select(F.least("pu", "pv").alias("u"), F.greatest("pu", "pv").alias("v"), "w", F.col("u").alias("u0"), F.col("v").alias("v0"))
+    """Edges with positions as ids, and the original id of each end beside it for tie keys that do not change."""
+    first = lambda a, b: F.when(F.col("pu") < F.col("pv"), F.col(a)).otherwise(F.col(b))
+    return positioned(edges, positions).select(first("pu", "pv").alias("u"), first("pv", "pu").alias("v"), "w", first("u", "v").alias("u0"), first("v", "u").alias("v0"))
+
+
+def restore_ids(edges: DataFrame, positions: DataFrame) -> DataFrame:
+    """Edges between positions, and what stands beside them, with the vertices at those positions as ends."""
+    a = positions.select(F.col("pos").alias("u"), F.col("vid").alias("a"))
+    b = positions.select(F.col("pos").alias("v"), F.col("vid").alias("b"))
+    rest = [c for c in edges.columns if c not in ("u", "v")]
+    return edges.join(a, "u").join(b, "v").select(F.least("a", "b").alias("u"), F.greatest("a", "b").alias("v"), *rest)
 
 
 def raster(edges: DataFrame, positions: DataFrame, bins: int = 32) -> DataFrame:
